@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import re
 import tempfile
 import uuid
 
@@ -13,12 +12,11 @@ from pyspark.sql import functions as F
 
 #: A word is a run of anything but blank, tab, line feed, vertical tab, form feed, carriage return.
 WORD = r"[^\x20\x09-\x0D]+"
-_BLANKS = re.compile(r"[\x20\x09-\x0D]+")
 
 
-def words_of(text: str | None) -> list[str]:
-    """The words of a text in order; none for a null or blank text."""
-    return [w for w in _BLANKS.split(text) if w] if text else []
+def words_of(text: str | None) -> list[bytes]:
+    """The words of a text in order as UTF-8 (bytes.split() knows exactly these six blanks); none for a null or blank text."""
+    return text.encode("utf-8", "surrogatepass").split() if isinstance(text, str) else []
 
 
 class Scratch:
@@ -57,13 +55,13 @@ class WordHash(dict):
         super().__init__()
         self.most = most
 
-    def __missing__(self, word: str) -> int:
+    def __missing__(self, word: bytes) -> int:
         if len(self) >= self.most:
             self.clear()
-        self[word] = h = xxhash.xxh64_intdigest(word.encode("utf-8", "surrogatepass"))
+        self[word] = h = xxhash.xxh64_intdigest(word)
         return h
 
-    def array(self, words: list[str]) -> np.ndarray:
+    def array(self, words: list[bytes]) -> np.ndarray:
         return np.fromiter(map(self.__getitem__, words), np.uint64, len(words))
 
 

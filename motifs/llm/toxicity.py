@@ -17,8 +17,8 @@ DIMS, POSITIVES, UNLABELLED, KEPT = 1 << 18, 4000, 8000, 2048
 
 def buckets(text: str | None, cache: WordHash) -> np.ndarray:
     """The distinct buckets of a whole text's words, lower-cased, without marks at their ends."""
-    words = {w.lower().strip(".,;:!?*$%&#|()\"'") for w in set(words_of(text))} - {""}
-    return np.unique(cache.array(list(words)) % np.uint64(DIMS)).astype(np.int64)
+    words = {w.decode("utf-8", "surrogatepass").lower().strip(".,;:!?*$%&#|()\"'") for w in set(words_of(text))} - {""}
+    return np.unique(cache.array([w.encode("utf-8", "surrogatepass") for w in words]) % np.uint64(DIMS)).astype(np.int64)
 
 
 def choose(pos: list[np.ndarray], unl: list[np.ndarray]) -> np.ndarray:
