@@ -4,8 +4,10 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Iterator
 
 import numpy as np
+import pandas as pd
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -65,6 +67,14 @@ class WordHash(dict):
         return np.fromiter(map(self.__getitem__, words), np.uint64, len(words))
 
 
+def by_size(batch: pd.DataFrame, column: str, most: int) -> Iterator[pd.DataFrame]:
+    """Runs of a batch's rows whose texts have about `most` characters together, at least one row each."""
+    run = batch[column].str.len().fillna(0).cumsum().to_numpy().astype(np.int64) // most if len(batch) else np.zeros(0, np.int64)
+    for at in np.split(np.arange(len(batch)), np.flatnonzero(np.diff(run)) + 1):
+        if len(at):
+            yield batch.iloc[at[0] : at[-1] + 1]
+
+
 def mixed(x: np.ndarray) -> np.ndarray:
     """Spread the bits of 64-bit values (two rounds of xor-shift and odd multiplication)."""
     x = (x ^ (x >> np.uint64(31))) * np.uint64(0x9E3779B97F4A7C15)

@@ -10,7 +10,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, WordHash, mixed, salt_partitions, words_of
+from .common import Scratch, WordHash, by_size, mixed, salt_partitions, words_of
 
 #: Words of a window, words of the seed by which windows are found, characters of text in one shard.
 WINDOW, SEED, SHARD = 35, 8, 2_000_000
@@ -132,11 +132,12 @@ def remove_repeats(docs: DataFrame, carry: list[str] | None = None, shard: int =
     def seeds(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         cache = WordHash()
         for b in batches:
-            w = Windows(b["text"], cache)
-            docs_of = np.searchsorted(w.ends, w.at[w.span_from], side="right")
-            s = b["s"].to_numpy()[docs_of] if len(docs_of) else np.zeros(0, np.int32)
-            one, n = _tally(w.span_seed, s.astype(np.int64))
-            yield pd.DataFrame({"g": _signed(w.span_seed[one]), "s": s[one], "n": n})
+            for part in by_size(b, "text", shard):
+                w = Windows(part["text"], cache)
+                docs_of = np.searchsorted(w.ends, w.at[w.span_from], side="right")
+                s = part["s"].to_numpy()[docs_of] if len(docs_of) else np.zeros(0, np.int32)
+                one, n = _tally(w.span_seed, s.astype(np.int64))
+                yield pd.DataFrame({"g": _signed(w.span_seed[one]), "s": s[one], "n": n})
 
     found = scratch.keep(base.select("text", of.alias("s")).mapInPandas(seeds, "g long, s int, n long"))
     often = scratch.keep(found.groupBy("g").agg(F.sum("n").alias("m")).where("m > 1").select("g"))
@@ -184,3 +185,11 @@ def remove_repeats(docs: DataFrame, carry: list[str] | None = None, shard: int =
         return res[["doc_id", "n_words", "n_removed", "kept", *(["doc"] if names else [])]]
 
     return full.groupBy("s").cogroup(known.groupBy("s")).applyInPandas(locate, ", ".join(["doc_id long", "n_words long", "n_removed long", "kept string", *extra]))
+
+
+def without_repeats(docs: DataFrame, **options) -> DataFrame:
+    """The documents with their repeated words gone; texts that lose nothing stay as they are, n_chars follows the text."""
+    out = remove_repeats(docs, **options)
+    text = F.when(F.col("n_removed") > 0, F.col("kept")).otherwise(F.col("doc.text"))
+    new = {"text": text, "n_chars": F.when(F.col("n_removed") > 0, F.length(text).cast("long")).otherwise(F.col("doc.n_chars")) if "n_chars" in docs.columns else None}
+    return out.select(*[(new.get(c) if new.get(c) is not None else F.col(f"doc.`{c}`")).alias(c) for c in docs.columns])
