@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat, langid, mixing, quality, simhash, substrings, toxicity
+from . import chat, hashsearch, langid, mixing, neighbours, packing, quality, simhash, substrings, toxicity
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -29,6 +29,25 @@ def op2_pareto_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(docs, carry=[]).select("doc_id", "size", "source_size", "target", "taken", "copies")
 
 
+def tokenizer_path() -> str:
+    from motifs import _tokenizer_assets
+
+    return _tokenizer_assets.path("word_bpe_49k.json")
+
+
+def op3_cutting_stock(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(_table(spark, sf_dir, "documents").select("doc_id", "text"), tokenizer_path())
+
+
+def op4_nn_descent(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return neighbours.link_vectors(_table(spark, sf_dir, "embeddings").select("vec_id", "embedding"))
+
+
+def op6_multi_index(spark: SparkSession, sf_dir: str) -> DataFrame:
+    vectors = _table(spark, sf_dir, "embeddings").select("vec_id", "embedding")
+    return hashsearch.search(vectors, vectors.where("vec_id % 100 = 0"))
+
+
 def op5_prefix_targets(spark: SparkSession, sf_dir: str) -> DataFrame:
     turns = _table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
     extra = spark.sql("SELECT -1L AS conv_id, id AS turn, IF(id = 0, 'user', 'assistant') AS role, '</s>[INST] ok [/INST]' AS text FROM range(2)")
@@ -42,7 +61,7 @@ def op7_importance_resampling(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op8_gray_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _table(spark, sf_dir, "documents").select("doc_id", "text")
-    return simhash.near_duplicates(docs, carry=[])
+    return simhash.near_duplicates(docs, carry=[]).drop("row")
 
 
 def op9_repeated_passages(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -60,7 +79,7 @@ def op10_pu_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_language_families, op2_pareto_mix, op5_prefix_targets, op7_importance_resampling, op8_gray_simhash, op9_repeated_passages, op10_pu_toxicity)}
+    return {f.__name__: f for f in (op1_language_families, op2_pareto_mix, op3_cutting_stock, op4_nn_descent, op5_prefix_targets, op6_multi_index, op7_importance_resampling, op8_gray_simhash, op9_repeated_passages, op10_pu_toxicity)}
 
 
 def oracle_sql() -> dict[str, str]:

@@ -181,7 +181,7 @@ def near_duplicates(docs: DataFrame, carry: list[str] | None = None, near: int =
     """Fingerprint of each document and the component it falls into.
 
     docs: doc_id, text and others (`carry` names those handed through as struct `doc`; default all). Returns
-    doc, doc_id, fingerprint (16 hex digits), component_id (the smallest doc_id reachable through fingerprints
+    doc, doc_id, row, fingerprint (16 hex digits), component_id (the smallest doc_id reachable through fingerprints
     that differ in at most `near` bits). Documents with one fingerprint form one node, so copies cost nothing.
 
     Null or blank text: fingerprint 0, linked like any other. Repeated rows each come back. Null doc_id: the
@@ -189,19 +189,29 @@ def near_duplicates(docs: DataFrame, carry: list[str] | None = None, near: int =
     """
     scratch = Scratch(docs.sparkSession)
     names = docs.columns if carry is None else carry
-    here = docs.select("doc_id", "text", *([F.struct(*[F.col(f"`{c}`") for c in names]).alias("doc")] if names else []))
+    here = docs.select("doc_id", "text", F.monotonically_increasing_id().alias("row"), *([F.struct(*[F.col(f"`{c}`") for c in names]).alias("doc")] if names else []))
     extra = [f"doc {here.schema['doc'].dataType.simpleString()}"] if names else []
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
             f = np.array([fingerprint(t) for t in b["text"]], np.uint64).view(np.int64)
-            out = pd.DataFrame({"doc_id": b["doc_id"].astype("Int64"), "f": f})
+            out = pd.DataFrame({"doc_id": b["doc_id"].astype("Int64"), "row": b["row"], "f": f})
             yield out.assign(doc=b["doc"]) if names else out
 
-    marked = scratch.keep(here.mapInPandas(run, ", ".join(["doc_id long", "f long", *extra])))
+    marked = scratch.keep(here.mapInPandas(run, ", ".join(["doc_id long", "row long", "f long", *extra])))
     prints = scratch.keep(marked.groupBy("f").agg(F.min("doc_id").alias("r")))
     links = similar(scratch, prints.where("r IS NOT NULL"), near, block)
     roots = components(scratch, links)
     of = scratch.keep(prints.join(roots, F.col("r") == F.col("node"), "left").select(F.col("f").alias("__f"), F.coalesce("root", "r").alias("component_id")))
     out = marked.join(of, F.col("f") == F.col("__f"))
-    return out.select(*(["doc"] if names else []), "doc_id", F.lower(F.lpad(F.hex("f"), 16, "0")).alias("fingerprint"), "component_id")
+    return out.select(*(["doc"] if names else []), "doc_id", F.lower(F.lpad(F.hex("f"), 16, "0")).alias("fingerprint"), "component_id", "row")
+
+
+def one_of_each(docs: DataFrame, **options) -> DataFrame:
+    """The documents, one of each component: that of the smallest id; of repeated ids one row. Documents without an id are told apart by fingerprint."""
+    scratch = Scratch(docs.sparkSession)
+    marked = scratch.keep(near_duplicates(docs, **options))
+    first = marked.where(F.col("component_id").isNull() | (F.col("doc_id") == F.col("component_id")))
+    group = F.coalesce(F.col("component_id").cast("string"), F.col("fingerprint"))
+    again = scratch.keep(first.groupBy(group.alias("__g")).agg(F.count("*").alias("__n"), F.min("row").alias("__first")).where("__n > 1").drop("__n"))
+    return first.join(again, group == F.col("__g"), "left").where("__first IS NULL OR row = __first").select("doc.*")
