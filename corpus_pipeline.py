@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import wraps
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -10,6 +11,30 @@ from motifs.llm import mixing, packing, quality, simhash, substrings
 from motifs.llm.common import Scratch
 from motifs.llm.queries import tokenizer_path
 
+Stage = Callable[[SparkSession, DataFrame, str], DataFrame]
+_left: list[Scratch] = []
+
+
+def _tidy(stage: Stage) -> Stage:
+    """A stage that first deletes what the one before kept for its lazy result.
+
+    That result has been written and read again by then. What the files of `docs` still come from stays.
+    """
+    @wraps(stage)
+    def run_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+        files = docs.inputFiles() if _left else []
+        for old in [s for s in _left if not any(s.base.split(":")[-1].lstrip("/") in f for f in files)]:
+            old.drop_all()
+            _left.remove(old)
+        Scratch.made = made = []
+        try:
+            return stage(spark, docs, sf_dir)
+        finally:
+            Scratch.made = None
+            _left.extend(made)
+
+    return run_stage
+
 
 def keep_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     labels = spark.read.parquet(f"{sf_dir}/labels.parquet").select("doc_id", "quality")
@@ -32,12 +57,12 @@ def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
     return packing.pack(docs, tokenizer_path())
 
 
-STAGES: list[tuple[str, Callable[[SparkSession, DataFrame, str], DataFrame]]] = [
-    ("quality", keep_quality),
-    ("near_duplicates", drop_near_duplicates),
-    ("repeated_passages", drop_repeats),
-    ("mixing", mix_sources),
-    ("packing", pack_sequences),
+STAGES: list[tuple[str, Stage]] = [
+    ("quality", _tidy(keep_quality)),
+    ("near_duplicates", _tidy(drop_near_duplicates)),
+    ("repeated_passages", _tidy(drop_repeats)),
+    ("mixing", _tidy(mix_sources)),
+    ("packing", _tidy(pack_sequences)),
 ]
 
 #: SQL cannot express the stages; tests hold them against brute force.

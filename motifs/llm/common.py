@@ -28,26 +28,34 @@ class Scratch:
     machine) a temporary folder stands in.
     """
 
+    #: Where not None, a list that new instances join, so that a caller can clean up after an operator.
+    made: list[Scratch] | None = None
+
     def __init__(self, spark: SparkSession):
         base = spark.sparkContext.getConf().get("spark.checkpoint.dir")
         self.spark, self.base = spark, f"{(base or tempfile.mkdtemp(prefix='motifs-')).rstrip('/')}/{uuid.uuid4().hex}"
-        self.paths: dict[int, str] = {}
+        if Scratch.made is not None:
+            Scratch.made.append(self)
 
     def keep(self, df: DataFrame) -> DataFrame:
         path = f"{self.base}/{uuid.uuid4().hex[:8]}"
         df.write.parquet(path)
         out = self.spark.read.schema(df.schema).parquet(path)
-        self.paths[id(out)] = path
         out._scratch_path = path
         return out
 
     def drop(self, *tables: DataFrame) -> None:
         """Delete tables that nothing reads any more."""
-        jvm = self.spark._jvm
         for t in tables:
             if path := getattr(t, "_scratch_path", None):
-                p = jvm.org.apache.hadoop.fs.Path(path)
-                p.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(p, True)
+                self._delete(path)
+
+    def drop_all(self) -> None:
+        self._delete(self.base)
+
+    def _delete(self, path: str) -> None:
+        p = self.spark._jvm.org.apache.hadoop.fs.Path(path)
+        p.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(p, True)
 
 
 class WordHash(dict):

@@ -79,7 +79,9 @@ def mix(docs: DataFrame, carry: list[str] | None = None, weights: tuple[int, ...
         F.greatest(F.round(F.col("target") - F.col("__whole") * F.col("source_size")), F.lit(0)).cast("long").alias("__b"),
         "__n",
     )
-    rows = take_in_order(scratch, scratch.keep(rows))
+    rows = scratch.keep(rows)
+    scratch.drop(base, targets)
+    rows = take_in_order(scratch, rows)
     copies = (F.col("__whole") + F.when(F.col("__taken") & (F.col("__whole") < most), 1).otherwise(0)).cast("int")
     return rows.select(
         "doc", "doc_id", F.col("__size").alias("size"), "source_size", "target",

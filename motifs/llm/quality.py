@@ -125,6 +125,7 @@ def resample(docs: DataFrame, labels: DataFrame, carry: list[str] | None = None,
     odds = F.greatest(F.lit(-30.0), F.least(F.lit(30.0), F.col("s") * F.lit(slope) + F.lit(base)))
     rows = rows.withColumn("log_weight", odds).withColumn("gumbel_key", F.col("log_weight") - F.log(-F.log(unit("doc_id", seed=seed))))
     rows = scratch.keep(rows.drop("s"))
+    scratch.drop(seen)
     n, good = rows.agg(F.count("*"), F.sum(1 / (1 + F.exp(-F.col("log_weight"))))).first()
     k = round(keep * n) if keep is not None else round(good or 0)
     columns = [c for c in ("doc", "doc_id", "log_weight", "gumbel_key") if c in rows.columns]

@@ -210,7 +210,7 @@ def near_duplicates(docs: DataFrame, carry: list[str] | None = None, near: int =
 def one_of_each(docs: DataFrame, **options) -> DataFrame:
     """The documents, one of each component: that of the smallest id; of repeated ids one row. Documents without an id are told apart by fingerprint."""
     scratch = Scratch(docs.sparkSession)
-    marked = scratch.keep(near_duplicates(docs, **options))
+    marked = near_duplicates(docs, **options)
     first = marked.where(F.col("component_id").isNull() | (F.col("doc_id") == F.col("component_id")))
     group = F.coalesce(F.col("component_id").cast("string"), F.col("fingerprint"))
     again = scratch.keep(first.groupBy(group.alias("__g")).agg(F.count("*").alias("__n"), F.min("row").alias("__first")).where("__n > 1").drop("__n"))
