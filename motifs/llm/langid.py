@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
+import pickle
 import re
 from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+from pyspark import cloudpickle
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -128,11 +130,12 @@ def fit(docs: DataFrame, per_lang: int = PER_LANG, seed: int = 5) -> LanguageMod
 
 def identify(docs: DataFrame, model: LanguageModel) -> DataFrame:
     """(doc_id, lang_pred, score) for each row; whole texts, one at a time. `und` with score 0 for a null text or one without letters."""
-    held = docs.sparkSession.sparkContext.broadcast(model)
+    held = docs.sparkSession.sparkContext.broadcast(cloudpickle.dumps(model))
 
     def predict(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        fitted = pickle.loads(held.value)
         for b in batches:
-            out = [held.value.predict(t) for t in b["text"]]
+            out = [fitted.predict(t) for t in b["text"]]
             yield pd.DataFrame({"doc_id": b["doc_id"].astype("Int64"), "lang_pred": [p for p, _ in out], "score": [float(s) for _, s in out]})
 
     return docs.select("doc_id", "text").mapInPandas(predict, "doc_id long, lang_pred string, score double")

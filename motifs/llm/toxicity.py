@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+import pickle
 from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+from pyspark import cloudpickle
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -103,11 +105,11 @@ def fit(docs: DataFrame, labels: DataFrame, positives: int = POSITIVES, unlabell
 
 def score(docs: DataFrame, model: ToxicityModel) -> DataFrame:
     """(doc_id, score) for each row, from its whole text; a null or empty text gets the score of no evidence."""
-    held = docs.sparkSession.sparkContext.broadcast(model)
+    held = docs.sparkSession.sparkContext.broadcast(cloudpickle.dumps(model))
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        cache = WordHash()
+        cache, fitted = WordHash(), pickle.loads(held.value)
         for b in batches:
-            yield pd.DataFrame({"doc_id": b["doc_id"].astype("Int64"), "score": [held.value.score(t, cache) for t in b["text"]]})
+            yield pd.DataFrame({"doc_id": b["doc_id"].astype("Int64"), "score": [fitted.score(t, cache) for t in b["text"]]})
 
     return docs.select("doc_id", "text").mapInPandas(run, "doc_id long, score double")
