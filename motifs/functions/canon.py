@@ -9,7 +9,6 @@ from __future__ import annotations
 
 from collections import Counter, defaultdict
 from collections.abc import Iterator
-from functools import lru_cache
 
 Pattern = tuple[tuple[int, ...], tuple[tuple[int, int, int], ...]]
 
@@ -66,10 +65,18 @@ def relabel(labels, edges, order: list[int], directed: bool = False) -> Pattern:
     return tuple(labels[v] for v in order), tuple(sorted(turned))
 
 
-@lru_cache(maxsize=200_000)
+#: Normal forms met by this process; emptied when full. (A plain dict, as functions wrapped by lru_cache go to workers by name only.)
+_KNOWN: dict[tuple, tuple[Pattern, tuple[int, ...]]] = {}
+
+
 def _normal(labels: tuple, edges: tuple, directed: bool) -> tuple[Pattern, tuple[int, ...]]:
-    order = ordering(labels, edges, directed)
-    return relabel(labels, edges, order, directed), tuple(order)
+    key = (labels, edges, directed)
+    if key not in _KNOWN:
+        if len(_KNOWN) >= 200_000:
+            _KNOWN.clear()
+        order = ordering(labels, edges, directed)
+        _KNOWN[key] = relabel(labels, edges, order, directed), tuple(order)
+    return _KNOWN[key]
 
 
 def normal_form(labels, edges, directed: bool = False) -> Pattern:

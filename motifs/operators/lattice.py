@@ -2,16 +2,9 @@
 
 from __future__ import annotations
 
-from functools import lru_cache
-
 from ..functions.canon import Pattern, one_edge_less
 
 
-@lru_cache(maxsize=200_000)
-def lower(pattern: Pattern) -> frozenset[Pattern]:
-    return frozenset(one_edge_less(pattern))
-
-
 def links(patterns: list[Pattern], maximal: bool = True) -> dict[Pattern, set[Pattern]]:
     """Per pattern its sub-patterns in the list: all of them, or only those below no other one.
 
@@ -25,7 +18,7 @@ def links(patterns: list[Pattern], maximal: bool = True) -> dict[Pattern, set[Pa
     def under(p: Pattern) -> frozenset[Pattern]:
         if p not in below:
             found: set[Pattern] = set()
-            for q in lower(p) if len(p[1]) > least else ():
+            for q in one_edge_less(p) if len(p[1]) > least else ():
                 found |= under(q) | ({q} if q in have else set())
             below[p] = frozenset(found)
         return below[p]
