@@ -27,10 +27,12 @@ def binom_pmf(n: int, p: float, k: int) -> float:
 
 def binom_tail(n: int, p: float, k: int) -> float:
     """P(X >= k) for X ~ Bin(n, p), summed from the side that is short."""
-    if k <= 0 or p >= 1:
+    if k <= 0:
         return 1.0
     if p <= 0 or k > n:
         return 0.0
+    if p >= 1:
+        return 1.0
     if k <= n * p:
         return max(0.0, 1.0 - _side(n, p, k - 1, -1))
     return min(1.0, _side(n, p, k, 1))
