@@ -13,18 +13,27 @@ from pyspark.sql import functions as F
 
 from .common import WordHash, words_of
 
-#: Hash buckets; most confirmed toxic and most unlabelled training texts; most buckets that carry a weight.
-DIMS, POSITIVES, UNLABELLED, KEPT = 1 << 18, 4000, 8000, 2048
+#: Hash buckets; most confirmed toxic and most unlabelled training texts; most buckets that carry a weight, lengths of
+#: word beginnings.
+DIMS, POSITIVES, UNLABELLED, KEPT, STEMS = 1 << 20, 4000, 8000, 1024, (4, 5)
 
 
 def buckets(text: str | None, cache: WordHash) -> np.ndarray:
-    """The distinct buckets of a whole text's words, lower-cased, without marks at their ends."""
+    """The distinct buckets of a whole text's words, lower-cased, without marks at their ends, and of their first letters.
+
+    Beginnings of STEMS letters stand for all words formed on one stem, also those never seen in training.
+    """
     words = {w.decode("utf-8", "surrogatepass").lower().strip(".,;:!?*$%&#|()\"'") for w in set(words_of(text))} - {""}
+    for k in STEMS:
+        words |= {f"{k}\n{w[:k]}" for w in words if len(w) > k and "\n" not in w}
     return np.unique(cache.array([w.encode("utf-8", "surrogatepass") for w in words]) % np.uint64(DIMS)).astype(np.int64)
 
 
 def choose(pos: list[np.ndarray], unl: list[np.ndarray]) -> np.ndarray:
-    """Buckets that occur more often in positives than chance explains (signed chi-square above 16), strongest first."""
+    """Buckets that occur more often in positives than chance explains (signed chi-square above 16), strongest first.
+
+    A bucket has to occur in three positives and in one of 500, so that copies of one text do not choose its words.
+    """
     p = np.bincount(np.concatenate([*pos, np.zeros(0, np.int64)]), minlength=DIMS)
     u = np.bincount(np.concatenate([*unl, np.zeros(0, np.int64)]), minlength=DIMS)
     n, m = max(len(pos), 1), max(len(unl), 1)
@@ -33,7 +42,7 @@ def choose(pos: list[np.ndarray], unl: list[np.ndarray]) -> np.ndarray:
         z = (p / n - u / m) / np.sqrt(share * (1 - share) * (1 / n + 1 / m))
     z = np.nan_to_num(z, nan=0.0, posinf=0.0, neginf=0.0)
     best = np.argsort(-z, kind="stable")[:KEPT]
-    return best[(z[best] > 4) & (p[best] >= 3)]
+    return best[(z[best] > 4) & (p[best] >= max(3, n / 500))]
 
 
 def fit_weights(p: np.ndarray, u: np.ndarray, prior: float, steps: int = 400, rate: float = 0.1, shrink: float = 1e-4) -> np.ndarray:
@@ -99,6 +108,7 @@ def fit(docs: DataFrame, labels: DataFrame, positives: int = POSITIVES, unlabell
             yield pd.DataFrame({"p": b["__p"], "x": [buckets(t, cache).astype(np.int32).tobytes() for t in b["text"]]})
 
     got = docs.select("doc_id", "text").join(picked, F.col("doc_id") == F.col("__id")).select("__p", "text").mapInPandas(found, "p int, x binary").toPandas().sort_values(["p", "x"])
+    got = got.drop_duplicates()  # copies teach nothing new
     take = lambda k: [np.frombuffer(x, np.int32).astype(np.int64) for x in got["x"][got["p"] == k]]
     return ToxicityModel(take(1), take(0), (hits or 0) / n if n else 0.0)
 
