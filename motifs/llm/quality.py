@@ -113,15 +113,13 @@ def resample(docs: DataFrame, labels: DataFrame, carry: list[str] | None = None,
     sure = len(set(fitted["y"])) > 1
     slope, base = calibrate(fitted["s"].to_numpy(), (fitted["y"] > 0).to_numpy().astype(float)) if sure else (0.0, 20.0)
 
-    here = docs.select("doc_id", "text", *([F.struct(*[F.col(f"`{c}`") for c in names]).alias("doc")] if names else []))
-    fields = here.select(*[c for c in here.columns if c == "doc"]).schema
-    held = ", ".join(["doc_id long", "s double", *([f"doc {fields['doc'].dataType.simpleString()}"] if names else [])])
-
-    def weigh(b: pd.DataFrame, cache: WordHash) -> pd.DataFrame:
-        out = pd.DataFrame({"doc_id": b["doc_id"].astype("Int64"), "s": [mean_ratio(t, cache) for t in b["text"]]})
-        return out.assign(doc=b["doc"]) if names else out
+    @F.pandas_udf("double")
+    def mean_ratios(parts: Iterator[pd.Series]) -> Iterator[pd.Series]:
+        cache = WordHash()
+        for texts in parts:
+            yield pd.Series([mean_ratio(t, cache) for t in texts], dtype=float)
 
-    rows = _batched(here, weigh, held)
+    rows = docs.select("doc_id", mean_ratios("text").alias("s"), *([F.struct(*[F.col(f"`{c}`") for c in names]).alias("doc")] if names else []))
     odds = F.greatest(F.lit(-30.0), F.least(F.lit(30.0), F.col("s") * F.lit(slope) + F.lit(base)))
     rows = rows.withColumn("log_weight", odds).withColumn("gumbel_key", F.col("log_weight") - F.log(-F.log(unit("doc_id", seed=seed))))
     rows = scratch.keep(rows.drop("s"))

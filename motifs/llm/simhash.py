@@ -40,6 +40,11 @@ def fingerprint(text: str | None) -> int:
     return int(np.packbits((2 * ones > len(hashes)).astype(np.uint8), bitorder="little").view("<u8")[0])
 
 
+def _fingerprints(texts: pd.Series) -> pd.Series:
+    """Fingerprints as signed numbers; only texts go to Python, all else stays in the JVM."""
+    return pd.Series(np.array([fingerprint(t) for t in texts], np.uint64).view(np.int64))
+
+
 def gray_rank(x: np.ndarray) -> np.ndarray:
     """Place of each 64-bit pattern in Gray-code order."""
     for s in (1, 2, 4, 8, 16, 32):
@@ -189,16 +194,10 @@ def near_duplicates(docs: DataFrame, carry: list[str] | None = None, near: int =
     """
     scratch = Scratch(docs.sparkSession)
     names = docs.columns if carry is None else carry
-    here = docs.select("doc_id", "text", F.monotonically_increasing_id().alias("row"), *([F.struct(*[F.col(f"`{c}`") for c in names]).alias("doc")] if names else []))
-    extra = [f"doc {here.schema['doc'].dataType.simpleString()}"] if names else []
-
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for b in batches:
-            f = np.array([fingerprint(t) for t in b["text"]], np.uint64).view(np.int64)
-            out = pd.DataFrame({"doc_id": b["doc_id"].astype("Int64"), "row": b["row"], "f": f})
-            yield out.assign(doc=b["doc"]) if names else out
-
-    marked = scratch.keep(here.mapInPandas(run, ", ".join(["doc_id long", "row long", "f long", *extra])))
+    marked = scratch.keep(docs.select(
+        "doc_id", F.monotonically_increasing_id().alias("row"), F.pandas_udf(_fingerprints, "long")("text").alias("f"),
+        *([F.struct(*[F.col(f"`{c}`") for c in names]).alias("doc")] if names else []),
+    ))
     prints = scratch.keep(marked.groupBy("f").agg(F.min("doc_id").alias("r")))
     links = similar(scratch, prints.where("r IS NOT NULL"), near, block)
     roots = components(scratch, links)
