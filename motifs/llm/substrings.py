@@ -104,12 +104,12 @@ def covered(w: Windows, known: np.ndarray) -> np.ndarray:
     return np.cumsum(marks[:total]) > 0
 
 
-def remove_repeats(docs: DataFrame, carry: list[str] | None = None, shard: int = SHARD) -> DataFrame:
+def remove_repeats(docs: DataFrame, carry: list[str] | None = None, shard: int = SHARD, as_is: bool = False) -> DataFrame:
     """Drop every word that lies in a window of WINDOW words whose words also start anywhere else.
 
     docs: doc_id, text and others (`carry` names those handed through as struct `doc`; default all). Returns
-    doc, doc_id, n_words, n_removed, kept (the words left, joined by one blank). Windows are judged on the
-    input: of a repeated passage no copy stays.
+    doc, doc_id, n_words, n_removed, kept (the words left, joined by one blank; with `as_is` the text itself
+    where no word goes). Windows are judged on the input: of a repeated passage no copy stays.
 
     1. Seeds: every text's window seeds are counted over all documents; those met once are done with.
     2. Spans: around recurring seeds, spans of windows are counted whole; where one seed has different
@@ -174,8 +174,11 @@ def remove_repeats(docs: DataFrame, carry: list[str] | None = None, shard: int =
         w = Windows(left["text"], WordHash())
         gone = covered(w, right["code"].to_numpy().astype(np.int64).view(np.uint64))
         out = []
-        for a, b, ws in zip(w.starts.tolist(), w.ends.tolist(), w.words, strict=True):
+        for a, b, ws, text in zip(w.starts.tolist(), w.ends.tolist(), w.words, left["text"], strict=True):
             off = gone[a:b]
+            if as_is and not off.any():
+                out.append((len(ws), 0, text))
+                continue
             kept = ws if not off.any() else [x for x, o in zip(ws, off.tolist(), strict=True) if not o]
             out.append((len(ws), int(off.sum()), b" ".join(kept).decode("utf-8", "surrogatepass")))
         res = pd.DataFrame(out, columns=["n_words", "n_removed", "kept"])
@@ -189,7 +192,8 @@ def remove_repeats(docs: DataFrame, carry: list[str] | None = None, shard: int =
 
 def without_repeats(docs: DataFrame, **options) -> DataFrame:
     """The documents with their repeated words gone; texts that lose nothing stay as they are, n_chars follows the text."""
-    out = remove_repeats(docs, **options)
-    text = F.when(F.col("n_removed") > 0, F.col("kept")).otherwise(F.col("doc.text"))
-    new = {"text": text, "n_chars": F.when(F.col("n_removed") > 0, F.length(text).cast("long")).otherwise(F.col("doc.n_chars")) if "n_chars" in docs.columns else None}
-    return out.select(*[(new.get(c) if new.get(c) is not None else F.col(f"doc.`{c}`")).alias(c) for c in docs.columns])
+    out = remove_repeats(docs, carry=[c for c in docs.columns if c != "text"], as_is=True, **options)
+    new = {"text": F.col("kept")}
+    if "n_chars" in docs.columns:
+        new["n_chars"] = F.when(F.col("n_removed") > 0, F.length("kept").cast("long")).otherwise(F.col("doc.n_chars"))
+    return out.select(*[(new[c] if c in new else F.col(f"doc.`{c}`")).alias(c) for c in docs.columns])
