@@ -53,7 +53,7 @@ class Windows:
         self.seed = best[self.at] if n else np.zeros(0, np.uint64)
         new = np.append(True, (self.seed_at[1:] != self.seed_at[:-1]) | (self.at[1:] != self.at[:-1] + 1)) if len(self.at) else np.zeros(0, bool)
         self.span_from = np.flatnonzero(new)
-        self.span_to = np.append(self.span_from[1:], len(self.at))
+        self.span_to = np.append(self.span_from[1:], len(self.at))[: len(self.span_from)]
         a, b = self.span_from, self.span_to - 1
         off = (self.seed_at[a] - self.at[a]).astype(np.uint64)
         self.span_seed = self.seed[a]
@@ -152,7 +152,7 @@ def remove_repeats(docs: DataFrame, carry: list[str] | None = None, shard: int =
         use = use[one]
         return pd.DataFrame({
             "s": np.full(len(use), key[0], np.int32), "g": _signed(w.span_seed[use]), "code": _signed(w.span_code[use]), "n": n,
-            "w": [_signed(w.hash[a:b]) for a, b in zip(w.span_from[use], w.span_to[use], strict=True)],
+            "w": pd.Series([_signed(w.hash[a:b]) for a, b in zip(w.span_from[use], w.span_to[use], strict=True)], dtype=object),
         })
 
     every = scratch.keep(text.groupBy("s").cogroup(wanted.groupBy("s")).applyInPandas(spans, "s int, g long, code long, n long, w array<long>"))
