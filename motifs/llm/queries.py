@@ -82,5 +82,28 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {f.__name__: f for f in (op1_language_families, op2_pareto_mix, op3_cutting_stock, op4_nn_descent, op5_prefix_targets, op6_multi_index, op7_importance_resampling, op8_gray_simhash, op9_repeated_passages, op10_pu_toxicity)}
 
 
+_CHAT_SQL = r"""WITH t AS (
+      SELECT conv_id, turn, coalesce(role, '') AS r, coalesce(text, '') AS x FROM conversations
+      UNION ALL SELECT -1, i, CASE WHEN i = 0 THEN 'user' ELSE 'assistant' END, '</s>[INST] ok [/INST]' FROM range(2) q(i)),
+    size AS (SELECT *, length(x) + length(regexp_replace(x, '[^\[\]<\\]', '', 'g')) AS body, length(r) + length(regexp_replace(r, '[^\[\]<\\]', '', 'g')) AS tag FROM t),
+    ends AS (SELECT *, sum(CASE r WHEN 'user' THEN 14 WHEN 'assistant' THEN 12 ELSE 15 + tag END + body) OVER w AS upto,
+      row_number() OVER w AS n, count(*) OVER (PARTITION BY conv_id) AS of_n FROM size
+      WINDOW w AS (PARTITION BY conv_id ORDER BY turn NULLS FIRST, r, x ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW)),
+    said AS (SELECT conv_id, count(*) AS n_turns, string_agg(r || chr(10) || x || chr(10), '' ORDER BY n) AS all_text,
+      coalesce(string_agg(x, '' ORDER BY n) FILTER (WHERE r = 'assistant'), '') AS loss,
+      sum(CASE WHEN r = 'assistant' OR n = of_n THEN upto ELSE 0 END) AS formatted_chars FROM ends GROUP BY conv_id)
+    SELECT CAST(conv_id AS BIGINT) AS conv_id, CAST(n_turns AS BIGINT) AS n_turns, sha256(all_text) AS turns_sha256, CAST(length(loss) AS BIGINT) AS loss_chars,
+      sha256(loss) AS loss_sha256, CAST(formatted_chars AS BIGINT) AS formatted_chars FROM said"""
+
+_REPEATS_SQL = r"""WITH d AS (SELECT row_number() OVER () AS rid, doc_id, coalesce(regexp_extract_all(text, '[^\x20\x09-\x0D]+'), []) AS ws FROM documents),
+    w AS (SELECT rid, generate_subscripts(ws, 1) AS pos, unnest(ws) AS word FROM d),
+    runs AS (SELECT rid, pos, CASE WHEN pos + 34 <= len(ws) THEN array_to_string(list_slice(ws, pos, pos + 34), ' ') END AS run FROM w JOIN d USING (rid)),
+    often AS (SELECT rid, pos, CASE WHEN run IS NULL THEN 0 WHEN count(*) OVER (PARTITION BY run) > 1 THEN 1 ELSE 0 END AS again FROM runs),
+    gone AS (SELECT rid, pos, max(again) OVER (PARTITION BY rid ORDER BY pos ROWS BETWEEN 34 PRECEDING AND CURRENT ROW) AS off FROM often),
+    kept AS (SELECT rid, count(*) AS n, sum(off) AS off, string_agg(word, ' ' ORDER BY pos) FILTER (WHERE off = 0) AS rest FROM w JOIN gone USING (rid, pos) GROUP BY rid)
+    SELECT doc_id, CAST(coalesce(n, 0) AS BIGINT) AS n_words, CAST(coalesce(off, 0) AS BIGINT) AS n_removed, sha256(coalesce(rest, '')) AS kept_sha256 FROM d LEFT JOIN kept USING (rid)"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {}
+    """The queries that SQL can express; the others are held against brute force or held-out rows in the tests."""
+    return {"op5_prefix_targets": _CHAT_SQL, "op9_repeated_passages": _REPEATS_SQL}
