@@ -95,13 +95,11 @@ def test_sql_functions(spark, chat):
 
 
 def test_bound_aggregates_before_the_shuffle(spark, chat):
-    plan = spark.sql
     run = mine(chat, "0.1", 3, max_edges=2)
     from motifs.operators.filter_round import bound
 
     text = bound(run.reports, run.sizes, run.min_count)._jdf.queryExecution().toString()
     assert "partial_sum" in text and "BroadcastHashJoin" in text and "CartesianProduct" not in text
-    assert plan
 
 
 def test_scan_prunes_and_pushes(spark):
