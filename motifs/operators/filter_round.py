@@ -62,6 +62,19 @@ def bound(reports: DataFrame, sizes: Sizes, k: int, use_bound: bool = True) -> D
     return keep.select("code", "n_edges", "known_sum", F.col("n_reporters").cast("int").alias("n_reporters"), "upper", "settled")
 
 
+def tighten(candidates: DataFrame, reports: DataFrame, sizes: Sizes, k: int, packed: bool = True) -> DataFrame:
+    """Candidates under tighter caps: where a partition did not report a pattern but a smaller one inside it, that one's count caps it."""
+    from ..functions.udfs import lower_codes
+
+    said = reports.where("metric IS NULL").select("code", "pid", "f_i")
+    need = candidates.where("NOT settled").select("code", F.explode(lower_codes(packed)("code")).alias("low"))
+    least = need.join(said.withColumnRenamed("code", "low"), "low").groupBy("code", "pid").agg(F.min("f_i").alias("m"))
+    caps = F.broadcast(sizes.frame(reports.sparkSession).select("pid", "cap"))
+    gain = least.join(said, ["code", "pid"], "left_anti").join(caps, "pid").groupBy("code").agg(F.sum(F.greatest(F.col("cap") - F.col("m"), F.lit(0))).alias("__gain"))
+    out = candidates.join(gain, "code", "left").withColumn("upper", F.col("upper") - F.coalesce("__gain", F.lit(0))).drop("__gain")
+    return out.where(F.col("upper") >= k).select(*candidates.columns)
+
+
 def order(candidates: DataFrame, ascending: bool = True) -> DataFrame:
     """Candidates by size; the code makes the order total."""
     return candidates.orderBy("n_edges" if ascending else F.desc("n_edges"), "code")

@@ -46,7 +46,7 @@ class MiningRun:
 def mine(
     data: Collection, theta: str, m: int = 100, rho: str | None = "0.05", strategy: str = "up", packed: bool = True,
     max_edges: int | None = None, seed: int = 42, report: str = "selected", use_bound: bool = True, miner=None,
-    closure: bool = False, prefilter_edges: bool = False, directed: bool = False, assigned: DataFrame | None = None,
+    closure: bool = False, lattice_caps: bool = False, prefilter_edges: bool = False, directed: bool = False, assigned: DataFrame | None = None,
 ) -> MiningRun:
     """Patterns contained in at least theta (a decimal string) of the graphs, exactly.
 
@@ -76,6 +76,8 @@ def mine(
         candidates = space.keep(sums.where(F.col("known_sum") >= k).withColumn("upper", F.col("known_sum")).withColumn("settled", F.lit(True)))
     else:
         candidates = filter_round.bound(reports, sizes, k, use_bound)
+        if lattice_caps:
+            candidates = filter_round.tighten(space.keep(candidates), reports, sizes, k, packed)
         if closure:
             candidates = filter_round.closure_prune(space.keep(candidates), packed)
         candidates = space.keep(filter_round.order(candidates))

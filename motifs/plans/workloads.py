@@ -13,6 +13,7 @@ from ..baselines.levelwise import levelwise
 from ..baselines.serial_split import serial_split
 from ..functions import pack, stats
 from ..operators import partition
+from ..operators.frequency import frequency, support
 from ..sources import collections, workspace
 from ..sources.collections import Collection
 from .miner import MiningRun, mine
@@ -200,14 +201,11 @@ def partition_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def contains_sql(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Frequency by the containment function in SQL: patterns broadcast against all graphs."""
-    from ..functions.udfs import contains_udf
-
+    """Frequency by containment tests alone: patterns sent to all graphs."""
     c = _graphs(spark, sf_dir, "chat")
-    found = F.broadcast(mine(c, "0.1", 4, max_edges=3).result.select("code", "text", "n_vertices", "n_edges"))
-    hits = c.graphs.join(found).where(contains_udf()("code", "v_labels", "edges"))
+    found = mine(c, "0.1", 4, max_edges=3).result.select("code", "text", "n_vertices", "n_edges")
     n = c.graphs.count()
-    return hits.groupBy("text", "n_vertices", "n_edges").agg(F.count_distinct("graph_id").alias("frequency")).withColumn("support", F.round(F.col("frequency") / F.lit(n), 6))
+    return frequency(c.graphs, found).join(found, "code").select("text", "n_vertices", "n_edges", "frequency", F.round(support(F.col("frequency"), n).cast("double"), 6).alias("support"))
 
 
 @cache

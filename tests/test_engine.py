@@ -41,7 +41,7 @@ def test_all_miners_agree(session):
     assert truth == answer(levelwise(session, "0.1", 3))
     assert truth == answer(serial_split(session, "0.1", 4, 3).result)
     for options in ({"rho": "0"}, {"rho": "1"}, {"rho": "0.2", "strategy": "down"}, {"rho": "0.8", "strategy": "scan"}, {"packed": False}, {"seed": 7}, {"m": 7},
-                    {"closure": True}, {"prefilter_edges": True}, {"miner": TreeFirstMiner()}, {"report": "winners", "use_bound": False}):
+                    {"closure": True}, {"lattice_caps": True, "rho": "0.4"}, {"lattice_caps": True, "rho": "1"}, {"prefilter_edges": True}, {"miner": TreeFirstMiner()}, {"report": "winners", "use_bound": False}):
         run = mine(session, "0.1", **({"m": 4, "max_edges": 3} | options))
         assert answer(run.result) == truth, options
         keep = run.candidates.select("code")
