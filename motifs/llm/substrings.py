@@ -39,6 +39,7 @@ class Windows:
         self.ends = np.cumsum(sizes)
         self.starts = self.ends - sizes
         h = np.concatenate([cache.array(w) for w in self.words] or [np.zeros(0, np.uint64)]) if len(sizes) else np.zeros(0, np.uint64)
+        self.word = h
         n = max(len(h) - WINDOW + 1, 0)
         left = np.repeat(self.ends, sizes)[:n] - np.arange(n)
         self.at = np.flatnonzero(left >= WINDOW)  # first words of windows that stay within a text
@@ -77,7 +78,7 @@ def covered(w: Windows, known: np.ndarray) -> np.ndarray:
 
     Passages are runs of confirmed windows. Each is put into the automaton as windows laid end to end, the
     last one flush with its end; every text of the shard is then streamed through it, and each match covers
-    its words.
+    its words. The automaton's symbols are words by their 64-bit hash.
     """
     total = int(w.ends[-1]) if len(w.ends) else 0
     marks = np.zeros(total + 1, np.int64)
@@ -88,17 +89,27 @@ def covered(w: Windows, known: np.ndarray) -> np.ndarray:
     at = w.at[good]
     if not len(at):
         return marks[:total] > 0
-    words = [x for ws in w.words for x in ws]
-    symbols: dict[bytes, int] = {}
+    inside = np.zeros(total + 1, np.int64)
+    np.add.at(inside, at, 1)
+    np.add.at(inside, at + WINDOW, -1)
+    letters = np.unique(w.word[np.cumsum(inside[:total]) > 0])
+    place = np.minimum(np.searchsorted(letters, w.word), len(letters) - 1)
+    known_word = letters[place] == w.word
+    symbol = place + 1
     automaton = ahocorasick.Automaton(ahocorasick.STORE_INTS, ahocorasick.KEY_SEQUENCE)
     cut = np.flatnonzero(np.append(True, at[1:] != at[:-1] + 1))
     for s, e in zip(at[cut].tolist(), at[np.append(cut[1:], len(at)) - 1].tolist(), strict=True):
         for p in [*range(s, e, WINDOW), e]:
-            automaton.add_word(tuple([symbols.setdefault(x, len(symbols) + 1) for x in words[p : p + WINDOW]]), WINDOW)
+            automaton.add_word(tuple(symbol[p : p + WINDOW].tolist()), WINDOW)
     automaton.make_automaton()
-    for start, ws in zip(w.starts.tolist(), w.words, strict=True):
-        if len(ws) >= WINDOW:
-            for end, n in automaton.iter(tuple([symbols.get(x, 0) for x in ws])):
+    # a word that no passage has ends every match, so texts stream in stretches of words that passages have
+    fresh = np.zeros(total + 1, bool)
+    fresh[w.starts] = True
+    begins = np.flatnonzero(known_word & (fresh[:total] | ~np.append(False, known_word[:-1])))
+    stops = np.flatnonzero(known_word & (np.append(~known_word[1:], True) | fresh[1:])) + 1
+    for start, stop in zip(begins.tolist(), stops.tolist(), strict=True):
+        if stop - start >= WINDOW:
+            for end, n in automaton.iter(tuple(symbol[start:stop].tolist())):
                 marks[start + end - n + 1] += 1
                 marks[start + end + 1] -= 1
     return np.cumsum(marks[:total]) > 0
