@@ -153,7 +153,7 @@ def w8_calibration(spark: SparkSession, sf_dir: str, name: str = "session") -> D
 
 def w9_lookup(spark: SparkSession, sf_dir: str) -> DataFrame:
     """How many word graphs hold the word pairs that start each benchmark item: containment as edge-set inclusion."""
-    return collections.edges_of(spark, sf_dir, "word").join(F.broadcast(_benchmark_pairs(spark, sf_dir)), ["a", "b"]).groupBy("item_id", "a", "b").agg(F.count_distinct("graph_id").alias("frequency"))
+    return collections.edges_of(spark, sf_dir, "word").join(_benchmark_pairs(spark, sf_dir), ["a", "b"]).groupBy("item_id", "a", "b").agg(F.count_distinct("graph_id").alias("frequency"))
 
 
 def _benchmark_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
