@@ -177,6 +177,25 @@ _W10_DUCK = """WITH {with}, es AS ({edges}) SELECT a, b, coalesce(quality, -1) A
       FROM es JOIN labels ON graph_id = doc_id GROUP BY ROLLUP (a, b, labels.quality, labels.toxic) HAVING count(DISTINCT graph_id) >= 10"""
 
 
+def _whole_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(graph_id, a, b): the distinct pairs of neighbouring words of each whole document, made distinct inside the row before any shuffle."""
+    ws = workspace.table(spark, sf_dir, "documents").select(F.col("doc_id").alias("graph_id"), F.regexp_extract_all(F.lower("text"), F.lit(r"\p{L}+"), F.lit(0)).alias("ws"))
+    follow = F.zip_with("ws", F.slice("ws", 2, F.greatest(F.size("ws") - 1, F.lit(0))), lambda w, x: F.when(w != x, F.concat(F.least(w, x), F.lit(" "), F.greatest(w, x))))
+    pair = F.split(F.col("pair"), " ")
+    return ws.select("graph_id", F.explode(F.array_distinct(follow)).alias("pair")).where("pair IS NOT NULL").select("graph_id", pair[0].alias("a"), pair[1].alias("b"))
+
+
+def w9_lookup_whole(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """w9_lookup over all words of the documents; the SQL of w9_lookup itself reads 120 words and 200 labels."""
+    return _whole_pairs(spark, sf_dir).join(_benchmark_pairs(spark, sf_dir), ["a", "b"]).groupBy("item_id", "a", "b").agg(F.count_distinct("graph_id").alias("frequency"))
+
+
+def w10_classes_whole(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """w10_classes over all words of the documents; the SQL of w10_classes itself reads 120 words and 200 labels."""
+    pairs = _whole_pairs(spark, sf_dir).join(workspace.table(spark, sf_dir, "labels"), F.col("graph_id") == F.col("doc_id"))
+    return pairs.rollup("a", "b", "quality", "toxic").agg(F.count_distinct("graph_id").alias("graphs"), F.grouping_id().cast("long").alias("level")).where("graphs >= 10").fillna(-1, ["quality", "toxic"])
+
+
 def w11_scale(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Growing shares of the order collection: time and traffic."""
     c = _graphs(spark, sf_dir)
@@ -210,7 +229,7 @@ def contains_sql(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @cache
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (w1_rho_sweep, w2_theta_sweep, w3_parts_sweep, w4_packing, w5_recount, w6_collections, w7_filters, w8_floors, w8_looseness, w8_calibration, w9_lookup, w10_classes, w11_scale, pack_bits, partition_sizes, contains_sql)}
+    return {f.__name__: f for f in (w1_rho_sweep, w2_theta_sweep, w3_parts_sweep, w4_packing, w5_recount, w6_collections, w7_filters, w8_floors, w8_looseness, w8_calibration, w9_lookup, w10_classes, w9_lookup_whole, w10_classes_whole, w11_scale, pack_bits, partition_sizes, contains_sql)}
 
 
 def oracle_sql() -> dict[str, str]:
@@ -218,4 +237,6 @@ def oracle_sql() -> dict[str, str]:
 
     with_, _, edges = collections.duck_long("word")
     fill = lambda s: s.replace("{with}", with_).replace("{edges}", edges)
-    return {"w9_lookup": fill(_W9_DUCK), "w10_classes": fill(_W10_DUCK), "contains_sql": relational.frequent("chat", list(relational.SHAPES), "0.1", True)}
+    whole_with, _, whole_edges = collections.duck_long("word_whole")
+    whole = lambda s: s.replace("{with}", whole_with).replace("{edges}", whole_edges)
+    return {"w9_lookup_whole": whole(_W9_DUCK), "w10_classes_whole": whole(_W10_DUCK), "w9_lookup": fill(_W9_DUCK), "w10_classes": fill(_W10_DUCK), "contains_sql": relational.frequent("chat", list(relational.SHAPES), "0.1", True)}

@@ -54,6 +54,18 @@ def _sql_query(template: str) -> Query:
     return lambda spark, sf_dir: workspace.run(spark, sf_dir, template)
 
 
+def _add_whole_words(add: Callable) -> None:
+    """The word collection over whole texts and all words; joins on it have no SQL twin, as it would take too long."""
+    c = "word_whole"
+    spark_long, duck_long = collections.long_sql(c), collections.duck_long(c)
+    for k, kind in ((1, "vertex"), (2, "edge")):
+        add(f"{kind}_table_{c}", _sql_query(f"WITH {spark_long[0]} {spark_long[k]}"), f"WITH {duck_long[0]} {duck_long[k]}")
+    for shape in relational.SHAPES:
+        add(f"{shape}_{c}", _sql_query(relational.frequent(c, [shape], "0.05", False)))
+    for what in relational.FILTERS:
+        add(f"{what}_{c}", _sql_query(relational.filters(c, what, THETA, PARTS, False)))
+
+
 def _all() -> tuple[dict[str, Query], dict[str, str]]:
     queries: dict[str, Query] = {}
     sql: dict[str, str] = {}
@@ -84,6 +96,7 @@ def _all() -> tuple[dict[str, Query], dict[str, str]]:
                 add(f"{name}_{c}", partial(_mined, name=c, how=how), oracle)
         for what in relational.FILTERS:
             add(f"{what}_{c}", _sql_query(relational.filters(c, what, THETA, PARTS, False)), relational.filters(c, what, THETA, PARTS, True))
+    _add_whole_words(add)
     chat = relational.frequent("chat", upto3, THETA, True)
     for name, how in ON_CHAT.items():
         add(f"{name}_chat", partial(_mined, name="chat", how=how), chat)

@@ -82,6 +82,8 @@ def long_sql(name: str, duck: bool = False, detail: str = "medium") -> tuple[str
         return _sequence(body, "'r'")
     if name == "word":
         return _adjacent(_tokens("documents", "doc_id", "lower(text)", r"\p{L}+", 0, 120, duck), 200)
+    if name == "word_whole":
+        return _adjacent(_tokens("documents", "doc_id", "lower(text)", r"\p{L}+", 0, None, duck), None)
     if name == "tag":
         return _adjacent(_tokens("pages", "page_id", "lower(html)", "<([a-z][a-z0-9]*)", 1, None, duck), None)
     raise KeyError(name)
