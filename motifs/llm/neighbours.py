@@ -113,6 +113,59 @@ def linked(scratch: Scratch, members: DataFrame) -> DataFrame:
     return dealt.groupBy("root", "lo", "hi").applyInPandas(count, "u long, n long").groupBy("u").agg(F.sum("n").alias("links"))
 
 
+def bridges(scratch: Scratch, graph: DataFrame, nodes: DataFrame, roots: DataFrame) -> DataFrame | None:
+    """(a, b): a link between any two components that have one and whose ends' lists are all taken by nearer links.
+
+    A vector with fewer than LAST links has a place for each of them, so only vectors with full lists are compared.
+    Each component has a pivot and the widest angle from it; two can hold a link only if their pivots are no
+    further apart than both angles and that of a link. Those that can meet block by block. None: nothing to join.
+    """
+    taken = graph.where(F.col("s") >= LINK).groupBy("u").count().where(F.col("count") >= LAST).select("u")
+    full = scratch.keep(nodes.join(taken, "u").join(roots, F.col("u") == F.col("node")).select("root", "u", "x"))
+    heads = full.groupBy("root").agg(F.min(F.struct("u", "x")).alias("p")).select("root", F.col("p.x").alias("p"))
+
+    def spread(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for b in batches:
+            if len(b):
+                cos = (_unit_rows(matrix(b["x"])) * _unit_rows(matrix(b["p"]))).sum(1)
+                yield pd.DataFrame({"root": b["root"], "wide": np.arccos(np.clip(cos, -1, 1))})
+
+    wide = full.join(heads, "root").select("root", "x", "p").mapInPandas(spread, "root long, wide double").groupBy("root").agg(F.max("wide").alias("wide"), F.ceil(F.count("*") / BLOCK).cast("int").alias("nb"))
+    heads = scratch.keep(heads.join(wide, "root"))
+    n = heads.count()
+    if n < 2:
+        return None
+    blocks = -(-n // BLOCK)
+    mine = F.pmod(F.xxhash64("root"), F.lit(blocks)).cast("int")
+    dealt = heads.withColumn("b", mine).withColumn("o", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
+    dealt = dealt.select("root", "p", "wide", "nb", "b", F.least("b", "o").alias("lo"), F.greatest("b", "o").alias("hi"))
+
+    def close(key, b: pd.DataFrame) -> pd.DataFrame:
+        x, w, block = _unit_rows(matrix(b["p"])), b["wide"].to_numpy(), b["b"].to_numpy()
+        near = np.arccos(np.clip(x @ x.T, -1, 1)) <= w[:, None] + w[None, :] + np.arccos(LINK) + 1e-6
+        near &= b["root"].to_numpy()[:, None] < b["root"].to_numpy()[None, :]
+        if key[0] != key[1]:
+            near &= block[:, None] != block[None, :]
+        i, j = np.nonzero(near)
+        root, nb = b["root"].to_numpy(), b["nb"].to_numpy()
+        return pd.DataFrame({"ra": root[i], "rb": root[j], "na": nb[i], "nb": nb[j]})
+
+    pairs = scratch.keep(dealt.groupBy("lo", "hi").applyInPandas(close, "ra long, rb long, na int, nb int"))
+    dealt = full.withColumn("h", F.xxhash64("u"))
+    left = dealt.join(pairs, F.col("root") == F.col("ra")).withColumn("i", F.pmod("h", F.col("na")).cast("int")).withColumn("j", F.explode(F.sequence(F.lit(0), F.col("nb") - 1)))
+    right = dealt.join(pairs, F.col("root") == F.col("rb")).withColumn("j", F.pmod("h", F.col("nb")).cast("int")).withColumn("i", F.explode(F.sequence(F.lit(0), F.col("na") - 1)))
+    meet = left.select("ra", "rb", "i", "j", "root", "u", "x").unionByName(right.select("ra", "rb", "i", "j", "root", "u", "x"))
+
+    def nearest(key, b: pd.DataFrame) -> pd.DataFrame:
+        x, u, first = _unit_rows(matrix(b["x"])), b["u"].to_numpy(), b["root"].to_numpy() == key[0]
+        s = x[first] @ x[~first].T
+        at = np.unravel_index(s.argmax(), s.shape) if s.size else None
+        hit = at is not None and s[at] >= LINK
+        return pd.DataFrame({"a": [u[first][at[0]]], "b": [u[~first][at[1]]]} if hit else {"a": u[:0], "b": u[:0]})
+
+    return scratch.keep(meet.groupBy("ra", "rb", "i", "j").applyInPandas(nearest, "a long, b long"))
+
+
 def audit(nodes: DataFrame, counts: DataFrame) -> float:
     """Share of the true links of AUDITED vectors (by hash) that `counts` (u, links) has; brute force over all vectors."""
     some = nodes.orderBy(F.xxhash64("u", F.lit(5)), "u").limit(AUDITED).select("u", "x").toPandas()
@@ -137,7 +190,8 @@ def link_vectors(vectors: DataFrame, orders: int = ORDERS) -> DataFrame:
     """(vec_id, n_links, component_id, kept) for each row of vec_id, embedding.
 
     Equal vectors form one node with a count. A neighbour graph over the nodes starts from random orders and is
-    refined by neighbours of neighbours until few lists change; lists that are full of links are lengthened.
+    refined by neighbours of neighbours until few lists change; lists that are full of links are lengthened up to
+    LAST, and components whose members' lists are still full are compared with each other (`bridges`).
     Edges at LINK or more give the components, inside which every link is counted exactly. A fixed number of
     vectors is audited by brute force, and the graph gets more orders while their recall falls short.
 
@@ -167,7 +221,11 @@ def link_vectors(vectors: DataFrame, orders: int = ORDERS) -> DataFrame:
             if k >= LAST or full.isEmpty():
                 break
             k *= 2
-        roots = scratch.keep(components(scratch, graph.where(F.col("s") >= LINK).select(F.col("u").alias("a"), F.col("v").alias("b"))))
+        links = graph.where(F.col("s") >= LINK).select(F.col("u").alias("a"), F.col("v").alias("b"))
+        roots = scratch.keep(components(scratch, links))
+        more = None if full.isEmpty() else bridges(scratch, graph, nodes, roots)
+        if more is not None and not more.isEmpty():
+            roots = scratch.keep(components(scratch, links.unionAll(more)))
         counts = scratch.keep(linked(scratch, nodes.join(roots, F.col("u") == F.col("node")).select("root", "u", "n", "x")))
         if audit(nodes, counts.withColumn("links", F.col("links"))) >= ASKED:
             break
