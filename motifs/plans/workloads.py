@@ -50,13 +50,13 @@ def _graphs(spark: SparkSession, sf_dir: str, name: str = "order", detail: str =
     return collections.collection(spark, sf_dir, name, detail)
 
 
-def w1_rho_sweep(spark: SparkSession, sf_dir: str, name: str = "session", max_edges: int | None = 4) -> DataFrame:
+def w1_rho_sweep(spark: SparkSession, sf_dir: str, name: str = "session", max_edges: int | None = None) -> DataFrame:
     """Probability threshold: reported rows fall and candidates rise with it."""
     c = _graphs(spark, sf_dir, name)
     return _sweep(spark, [((rho,), lambda rho=rho: mine(c, "0.1", 10, rho=rho, max_edges=max_edges)) for rho in RHOS], "rho string")
 
 
-def w2_theta_sweep(spark: SparkSession, sf_dir: str, name: str = "session", max_edges: int = 3, budget_s: float = 60) -> DataFrame:
+def w2_theta_sweep(spark: SparkSession, sf_dir: str, name: str = "session", max_edges: int | None = None, budget_s: float = 60) -> DataFrame:
     """Support threshold, three systems; seconds are null where the budget ran out."""
     c, rows = _graphs(spark, sf_dir, name), []
     for theta in THETAS:
@@ -73,7 +73,7 @@ def w2_theta_sweep(spark: SparkSession, sf_dir: str, name: str = "session", max_
 def w3_parts_sweep(spark: SparkSession, sf_dir: str, name: str = "session") -> DataFrame:
     """Number of partitions."""
     c = _graphs(spark, sf_dir, name)
-    runs = [((m, s), lambda m=m, f=f: f(m)) for m in PARTS for s, f in (("two_round", lambda m: mine(c, "0.1", m, max_edges=3)), ("serial_split", lambda m: serial_split(c, "0.1", m, 3)))]
+    runs = [((m, s), lambda m=m, f=f: f(m)) for m in PARTS for s, f in (("two_round", lambda m: mine(c, "0.1", m)), ("serial_split", lambda m: serial_split(c, "0.1", m)))]
     return _sweep(spark, runs, "m int, system string")
 
 
@@ -81,15 +81,15 @@ def w4_packing(spark: SparkSession, sf_dir: str, name: str = "session") -> DataF
     """Keys with and without compression, and the serial-split miner with raw keys."""
     c = _graphs(spark, sf_dir, name)
     return _sweep(spark, [
-        (("packed",), lambda: mine(c, "0.1", 10, max_edges=4)), (("raw",), lambda: mine(c, "0.1", 10, packed=False, max_edges=4)),
-        (("serial_split_raw",), lambda: serial_split(c, "0.1", 10, 4, packed=False)),
+        (("packed",), lambda: mine(c, "0.1", 10)), (("raw",), lambda: mine(c, "0.1", 10, packed=False)),
+        (("serial_split_raw",), lambda: serial_split(c, "0.1", 10, packed=False)),
     ], "system string")
 
 
 def w5_recount(spark: SparkSession, sf_dir: str, name: str = "session") -> DataFrame:
     """Recount orders over the support threshold; all losers are left to the recount, so that it has work."""
     c = _graphs(spark, sf_dir, name)
-    return _sweep(spark, [((t, s), lambda t=t, s=s: mine(c, t, 10, rho="1", strategy=s, max_edges=3)) for t in THETAS for s in ("scan", "down", "up")], "theta string, strategy string")
+    return _sweep(spark, [((t, s), lambda t=t, s=s: mine(c, t, 10, rho="1", strategy=s)) for t in THETAS for s in ("scan", "down", "up")], "theta string, strategy string")
 
 
 def w6_collections(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -110,9 +110,9 @@ def w7_filters(spark: SparkSession, sf_dir: str, name: str = "chat") -> DataFram
     """Winners only, everything, winners with the bound, winners and likely losers."""
     c = _graphs(spark, sf_dir, name)
     return _sweep(spark, [
-        (("winners",), lambda: mine(c, "0.1", 4, report="winners", use_bound=False, max_edges=3)),
-        (("everything",), lambda: mine(c, "0.1", 4, report="everything", max_edges=3)),
-        (("winners_bound",), lambda: mine(c, "0.1", 4, rho="1", max_edges=3)), (("selected",), lambda: mine(c, "0.1", 4, max_edges=3)),
+        (("winners",), lambda: mine(c, "0.1", 4, report="winners", use_bound=False)),
+        (("everything",), lambda: mine(c, "0.1", 4, report="everything")),
+        (("winners_bound",), lambda: mine(c, "0.1", 4, rho="1")), (("selected",), lambda: mine(c, "0.1", 4)),
     ], "filter string")
 
 
@@ -130,7 +130,7 @@ def w8_floors(spark: SparkSession, sf_dir: str) -> DataFrame:
 def w8_looseness(spark: SparkSession, sf_dir: str, name: str = "session") -> DataFrame:
     """Upper bound less count per candidate size, and how many reported losers won elsewhere."""
     c = _graphs(spark, sf_dir, name)
-    run = mine(c, "0.1", 10, rho="0.2", max_edges=3)
+    run = mine(c, "0.1", 10, rho="0.2")
     more = run.counted.where("metric IS NULL").groupBy("code").agg(F.sum("f_i").alias("more")) if run.counted is not None else None
     rows = run.candidates if more is None else run.candidates.join(more, "code", "left")
     exact = F.col("known_sum") + (F.coalesce("more", F.lit(0)) if more is not None else F.lit(0))
@@ -143,7 +143,7 @@ def w8_looseness(spark: SparkSession, sf_dir: str, name: str = "session") -> Dat
 def w8_calibration(spark: SparkSession, sf_dir: str, name: str = "session") -> DataFrame:
     """The model's bound against the share of losers that did win elsewhere, by tenth of the bound."""
     c = _graphs(spark, sf_dir, name)
-    run = mine(c, "0.1", 10, rho="0", max_edges=2)
+    run = mine(c, "0.1", 10, rho="0")
     table = [(i, f, min(1.0, stats.win_elsewhere_bound(f, i, run.sizes.n, "0.1"))) for i, n in enumerate(run.sizes.n) for f in range(1, run.sizes.local_min[i])]
     model = spark.createDataFrame(table, "pid int, f_i long, bound double")
     won = run.reports.where("local_win").select("code").distinct().withColumn("won", F.lit(1))
@@ -200,14 +200,14 @@ def w11_scale(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Growing shares of the order collection: time and traffic."""
     c = _graphs(spark, sf_dir)
     share = lambda k: Collection(c.graphs.where(F.pmod(F.xxhash64("graph_id", F.lit(1)), F.lit(4)) < k), c.vertex_names, c.edge_names)
-    return _sweep(spark, [((k,), lambda k=k: mine(share(k), "0.1", 10, max_edges=2)) for k in (1, 2, 4)], "quarters int")
+    return _sweep(spark, [((k,), lambda k=k: mine(share(k), "0.1", 10)) for k in (1, 2, 4)], "quarters int")
 
 
 def pack_bits(spark: SparkSession, sf_dir: str, name: str = "session") -> DataFrame:
     """Bits of each frequent pattern packed and raw, and whether the key reads back."""
     c = _graphs(spark, sf_dir, name)
     rows = []
-    for r in mine(c, "0.1", 10, max_edges=3).result.select("code", "text").toLocalIterator():
+    for r in mine(c, "0.1", 10).result.select("code", "text").toLocalIterator():
         p = pack.decode(bytes(r["code"]))
         rows.append((r["text"], len(p[1]), pack.bits(p), pack.raw_bits(p, 32), pack.raw_bits(p, 64), pack.encode(p) == bytes(r["code"])))
     return spark.createDataFrame(rows, "text string, n_edges int, packed_bits int, raw32_bits int, raw64_bits int, reads_back boolean")

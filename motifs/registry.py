@@ -30,22 +30,27 @@ def _mined(spark: SparkSession, sf_dir: str, name: str, how: Callable, detail: s
     return _shown(how(collections.collection(spark, sf_dir, name, detail)))
 
 
-MINERS: dict[str, Callable] = {
-    "mine": lambda c: mine(c, THETA, PARTS, max_edges=EDGES).result,
-    "mine_all_reported": lambda c: mine(c, THETA, PARTS, rho="0", max_edges=EDGES).result,
-    "mine_winners_bound": lambda c: mine(c, THETA, PARTS, rho="1", max_edges=EDGES).result,
-    "mine_raw_keys": lambda c: mine(c, THETA, PARTS, packed=False, max_edges=EDGES).result,
-    "simple_filter": lambda c: mine(c, THETA, PARTS, report="winners", use_bound=False, max_edges=EDGES).result,
-    "recount_scan": lambda c: mine(c, THETA, PARTS, rho="1", strategy="scan", max_edges=EDGES).result,
-    "recount_down": lambda c: mine(c, THETA, PARTS, rho="1", strategy="down", max_edges=EDGES).result,
-    "recount_up": lambda c: mine(c, THETA, PARTS, rho="1", strategy="up", max_edges=EDGES).result,
-    "closure_prune": lambda c: mine(c, THETA, PARTS, closure=True, max_edges=EDGES).result,
-    "lattice_caps": lambda c: mine(c, THETA, PARTS, rho="1", lattice_caps=True, max_edges=EDGES).result,
-    "prefilter_edges": lambda c: mine(c, THETA, PARTS, prefilter_edges=True, max_edges=EDGES).result,
-    "single_node": lambda c: single_node(c, THETA, EDGES).result,
-    "serial_split": lambda c: serial_split(c, THETA, PARTS, EDGES).result,
-    "levelwise": lambda c: levelwise(c, THETA, EDGES),
-}
+def _miners(edges: int | None) -> dict[str, Callable]:
+    return {
+        "mine": lambda c: mine(c, THETA, PARTS, max_edges=edges).result,
+        "mine_all_reported": lambda c: mine(c, THETA, PARTS, rho="0", max_edges=edges).result,
+        "mine_winners_bound": lambda c: mine(c, THETA, PARTS, rho="1", max_edges=edges).result,
+        "mine_raw_keys": lambda c: mine(c, THETA, PARTS, packed=False, max_edges=edges).result,
+        "simple_filter": lambda c: mine(c, THETA, PARTS, report="winners", use_bound=False, max_edges=edges).result,
+        "recount_scan": lambda c: mine(c, THETA, PARTS, rho="1", strategy="scan", max_edges=edges).result,
+        "recount_down": lambda c: mine(c, THETA, PARTS, rho="1", strategy="down", max_edges=edges).result,
+        "recount_up": lambda c: mine(c, THETA, PARTS, rho="1", strategy="up", max_edges=edges).result,
+        "closure_prune": lambda c: mine(c, THETA, PARTS, closure=True, max_edges=edges).result,
+        "lattice_caps": lambda c: mine(c, THETA, PARTS, rho="1", lattice_caps=True, max_edges=edges).result,
+        "prefilter_edges": lambda c: mine(c, THETA, PARTS, prefilter_edges=True, max_edges=edges).result,
+        "single_node": lambda c: single_node(c, THETA, edges).result,
+        "serial_split": lambda c: serial_split(c, THETA, PARTS, edges).result,
+        "levelwise": lambda c: levelwise(c, THETA, edges),
+    }
+
+
+#: Up to EDGES edges, as the SQL twins count them, and until no pattern is left.
+MINERS, WHOLE = _miners(EDGES), _miners(None)
 #: Variants that run on one collection only.
 ON_CHAT = {"exhaustive_filter": lambda c: brute(c, THETA, EDGES).result}
 
@@ -94,6 +99,7 @@ def _all() -> tuple[dict[str, Query], dict[str, str]]:
         for name, how in MINERS.items():
             if name in ("mine", "levelwise", "serial_split", "recount_up") or c == "order":
                 add(f"{name}_{c}", partial(_mined, name=c, how=how), oracle)
+                add(f"{name}_{c}_whole", partial(_mined, name="word_whole" if c == "word" else c, how=WHOLE[name]))
         for what in relational.FILTERS:
             add(f"{what}_{c}", _sql_query(relational.filters(c, what, THETA, PARTS, False)), relational.filters(c, what, THETA, PARTS, True))
     _add_whole_words(add)
@@ -102,9 +108,12 @@ def _all() -> tuple[dict[str, Query], dict[str, str]]:
         add(f"{name}_chat", partial(_mined, name="chat", how=how), chat)
     for detail in ("coarse", "fine"):
         add(f"mine_order_{detail}", partial(_mined, name="order", how=MINERS["mine"], detail=detail), relational.frequent("order", upto3, THETA, True, detail))
+        add(f"mine_order_{detail}_whole", partial(_mined, name="order", how=WHOLE["mine"], detail=detail))
     for c in ("neighbour", "dom"):
-        add(f"mine_{c}", partial(_mined, name=c, how=MINERS["mine"]))
-        add(f"levelwise_{c}", partial(_mined, name=c, how=MINERS["levelwise"]))
+        add(f"mine_{c}", partial(_mined, name=c, how=WHOLE["mine"]))
+        add(f"levelwise_{c}", partial(_mined, name=c, how=WHOLE["levelwise"]))
+        add(f"mine_{c}_upto3", partial(_mined, name=c, how=MINERS["mine"]))
+        add(f"levelwise_{c}_upto3", partial(_mined, name=c, how=MINERS["levelwise"]))
     for name, text in catalogue.CATALOGUE.items():
         spark_text, duck_text = text if isinstance(text, tuple) else (text, text)
         add(name, _sql_query(spark_text), workspace.both(duck_text))

@@ -25,3 +25,11 @@ def test_word_pairs_of_whole_texts(spark):
     top = {(r["a"], r["b"]): r["graphs"] for r in query["w10_classes_whole"](spark, SF).where("level = 3").collect()}
     labelled = {r["doc_id"] for r in rows("labels")}
     assert top == {p: len(gs & labelled) for p, gs in hold.items() if len(gs & labelled) >= 10}
+
+
+def test_whole_miners_grow_until_no_pattern_is_left(spark):
+    query = registry.queries()
+    of = lambda name: {(r["text"], r["n_edges"], r["frequency"]) for r in query[name](spark, SF).collect()}
+    whole = of("mine_order_whole")
+    assert max(n for _, n, _ in whole) > registry.EDGES and {r for r in whole if r[1] <= registry.EDGES} == of("mine_order")
+    assert whole == of("levelwise_order_whole")
