@@ -48,8 +48,8 @@ def mix(docs: DataFrame, carry: list[str] | None = None, weights: tuple[int, ...
 
     Every document of a source has the inclusion rate target/size of that source. Its whole part is given to
     all as certain copies; the fraction p is drawn by Pareto order sampling: the rank of a document is its
-    random odds u/(1-u) over its inclusion odds p/(1-p), and documents are taken in rank order until the words
-    that the whole copies leave of the target are used up. u is a hash of id and seed, so reruns agree; rows
+    random odds u/(1-u) over its inclusion odds p/(1-p), and documents are taken in rank order while they fit
+    the words that the whole copies leave of the target; one that does not fit is passed over. u is a hash of id and seed, so reruns agree; rows
     that repeat an id get ranks by their place among equals, broken by size and source.
 
     Null or blank text: size 0, takes 0 words. Null source: a source of its own, last. Empty table: no rows.
@@ -58,7 +58,7 @@ def mix(docs: DataFrame, carry: list[str] | None = None, weights: tuple[int, ...
     names = docs.columns if carry is None else carry
     base = scratch.keep(docs.select(
         F.struct(*[F.col(f"`{c}`") for c in names]).alias("doc") if names else F.lit(None).cast("string").alias("doc"),
-        F.col("doc_id"), F.col("source").alias("__source"),
+        F.col("doc_id"), F.col("source").alias("__source"), F.monotonically_increasing_id().alias("__row"),
         F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("long").alias("__size"),
     ))
     targets = scratch.keep(source_targets(base.select("__source", "__size"), weights, most))
@@ -74,7 +74,7 @@ def mix(docs: DataFrame, carry: list[str] | None = None, weights: tuple[int, ...
         "doc", "doc_id", "__size", "source_size", "target", "__whole",
         F.coalesce(F.concat(F.lit("s"), F.col("__source")), F.lit("n")).alias("__g"),
         (spread / (1 + spread)).alias("__z"),
-        F.struct(F.col("doc_id"), F.col("__size")).alias("__tie"),
+        F.struct(F.col("doc_id"), F.col("__size"), F.col("__row")).alias("__tie"),
         F.col("__size").alias("__a"),
         F.greatest(F.round(F.col("target") - F.col("__whole") * F.col("source_size")), F.lit(0)).cast("long").alias("__b"),
         "__n",
