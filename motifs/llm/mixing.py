@@ -48,7 +48,7 @@ def mix(docs: DataFrame, carry: list[str] | None = None, weights: tuple[int, ...
 
     Every document of a source has the inclusion rate target/size of that source. Its whole part is given to
     all as certain copies; the fraction p is drawn by Pareto order sampling: the rank of a document is its
-    random odds u/(1-u) over its inclusion odds p/(1-p), and documents are taken in rank order while they fit
+    random odds u/(1-u) over its inclusion odds p/(1-p), in one source simply random order, and documents are taken in rank order while they fit
     the words that the whole copies leave of the target; one that does not fit is passed over. u is a hash of id and seed, so reruns agree; rows
     that repeat an id get ranks by their place among equals, broken by size and source.
 
