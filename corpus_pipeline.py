@@ -1,4 +1,4 @@
-"""Corpus pipeline: quality, near-duplicates, repeated passages, mixing, packing, each over all that is left."""
+"""Corpus pipeline: quality, near-duplicates by fingerprint and by similarity, repeated passages, mixing, packing, each over all that is left."""
 
 from __future__ import annotations
 
@@ -7,7 +7,7 @@ from functools import wraps
 
 from pyspark.sql import DataFrame, SparkSession
 
-from motifs.llm import mixing, packing, quality, simhash, substrings
+from motifs.llm import jaccard, mixing, packing, quality, simhash, substrings
 from motifs.llm.common import Scratch
 from motifs.llm.queries import tokenizer_path
 
@@ -45,6 +45,10 @@ def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
     return simhash.one_of_each(docs)
 
 
+def drop_similar(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return jaccard.one_of_each(docs)
+
+
 def drop_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return substrings.without_repeats(docs)
 
@@ -60,6 +64,7 @@ def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 STAGES: list[tuple[str, Stage]] = [
     ("quality", _tidy(keep_quality)),
     ("near_duplicates", _tidy(drop_near_duplicates)),
+    ("similar_texts", _tidy(drop_similar)),
     ("repeated_passages", _tidy(drop_repeats)),
     ("mixing", _tidy(mix_sources)),
     ("packing", _tidy(pack_sequences)),

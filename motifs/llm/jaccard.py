@@ -1,0 +1,69 @@
+"""Near-duplicates by the Jaccard similarity of word shingles: candidates by minimum hashes in bands, then exact sets."""
+
+from __future__ import annotations
+
+import numpy as np
+import pandas as pd
+import xxhash
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from .common import Scratch, components, mixed, words_of
+
+#: Words of a shingle, similarity that links, bands and hashes of each (a pair at LINK shares no band once in 30,000), members of a bucket in one block.
+SHINGLE, LINK, BANDS, ROWS, BLOCK = 5, 0.8, 20, 4, 256
+
+
+def shingles(text: str | None) -> np.ndarray:
+    """Distinct hashes of the runs of SHINGLE lower-cased words, of the whole text where it is shorter."""
+    words = [w.lower() for w in words_of(text)]
+    n = max(len(words) - SHINGLE + 1, 1 if words else 0)
+    return np.unique(np.fromiter((xxhash.xxh64_intdigest(b" ".join(words[i : i + SHINGLE])) for i in range(n)), np.uint64, n))
+
+
+def _bands(texts: pd.Series) -> pd.Series:
+    seeds, out = mixed(np.arange(1, BANDS * ROWS + 1, dtype=np.uint64)), []
+    for t in texts:
+        h = shingles(t)
+        low = np.array([mixed(h ^ s).min() for s in seeds]).reshape(BANDS, ROWS) if len(h) else np.zeros((0, ROWS), np.uint64)
+        out.append([xxhash.xxh64_intdigest(r.tobytes(), i) - (1 << 63) for i, r in enumerate(low)])
+    return pd.Series(out)
+
+
+def _links(key, b: pd.DataFrame) -> pd.DataFrame:
+    ids, block, held = b["row"].to_numpy(), b["b"].to_numpy(), [set(shingles(t).tolist()) for t in b["text"]]
+    root, found = np.arange(len(ids)), []
+    for i in range(len(ids)):
+        for j in range(i):
+            if root[i] == root[j] or (key[1] != key[2] and block[i] == block[j]) or min(len(held[i]), len(held[j])) < LINK * max(len(held[i]), len(held[j])):
+                continue
+            both = len(held[i] & held[j])
+            if both >= LINK * (len(held[i]) + len(held[j]) - both):
+                root[root == root[i]] = root[j]
+                found.append((ids[i], ids[j]))
+    return pd.DataFrame(found, columns=["a", "b"], dtype="int64")
+
+
+def one_of_each(docs: DataFrame) -> DataFrame:
+    """The documents, one of each component of pairs with similarity LINK or more: that of the smallest id.
+
+    Buckets of the same members count once, and one of many members is compared block by block. Texts without
+    words link with nothing.
+    """
+    scratch = Scratch(docs.sparkSession)
+    marked = scratch.keep(docs.select(
+        F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("doc"), F.monotonically_increasing_id().alias("row"),
+        F.pandas_udf(_bands, "array<long>")("text").alias("bands"),
+    ))
+    places = marked.select("row", F.explode("bands").alias("k"))
+    shared = places.groupBy("k").agg(F.count("*").alias("n"), F.bit_xor(F.xxhash64("row")).alias("same")).where("n > 1")
+    shared = scratch.keep(shared.groupBy("n", "same").agg(F.min("k").alias("k")).select("k", F.ceil(F.col("n") / BLOCK).cast("int").alias("nb")))
+    members = places.join(shared, "k").withColumn("b", F.pmod(F.xxhash64("row"), F.col("nb")).cast("int"))
+    members = members.withColumn("o", F.explode(F.sequence(F.lit(0), F.col("nb") - 1))).select("k", "row", "b", F.least("b", "o").alias("lo"), F.greatest("b", "o").alias("hi"))
+    meet = members.join(marked.select("row", F.col("doc.text").alias("text")), "row")
+    links = scratch.keep(meet.groupBy("k", "lo", "hi").applyInPandas(_links, "a long, b long"))
+    roots = scratch.keep(components(scratch, links))
+    ids = marked.select("row", F.col("doc.doc_id").alias("id")).join(roots, F.col("row") == F.col("node"))
+    kept = ids.groupBy("root").agg(F.min(F.struct(F.col("id").isNull().alias("none"), "id", "row")).alias("m")).select(F.col("m.row").alias("kept"))
+    gone = scratch.keep(roots.join(kept, F.col("node") == F.col("kept"), "left_anti").select("node").distinct())
+    return marked.join(gone, F.col("row") == F.col("node"), "left_anti").select("doc.*")
