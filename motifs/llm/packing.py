@@ -2,64 +2,31 @@
 
 from __future__ import annotations
 
-import unicodedata
 import zlib
 from collections.abc import Iterator
-from itertools import chain
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import Scratch
+from .wordpieces import WordIds
 
 #: Tokens of a sequence, id that ends a document, longest remainder kept in one piece, grid of longer pieces.
 LENGTH, END, WHOLE, GRID = 4096, 2, 256, 64
-#: Pieces that one shard of the ranking holds on average, and fewest shards.
-PER_SHARD, SHARDS = 20_000, 256
+#: Pieces that one shard of the ranking holds on average, and fewest shards; bytes of text encoded at a time.
+PER_SHARD, SHARDS, SLICE = 20_000, 256, 1 << 23
 
 
-def _byte_letters() -> list[str]:
-    """The letter that byte-level tokenizers put for each byte: itself if printable, else the next free one from 256."""
-    plain = {*range(33, 127), *range(161, 173), *range(174, 256)}
-    free = iter(range(256, 512))
-    return [chr(b) if b in plain else chr(next(free)) for b in range(256)]
-
-
-class WordIds(dict):
-    """word (UTF-8) -> token ids. A tokenizer that drops white space can be asked word by word.
-
-    Lower-case letters-only words go straight to the merges; all others through the whole tokenizer. Forgets
-    everything at `most` words, so memory stays bounded.
-    """
-
-    def __init__(self, path: str, most: int = 400_000):
-        from tokenizers import Tokenizer
-
-        super().__init__()
-        self.tokenizer, self.most, self.letters = Tokenizer.from_file(path), most, _byte_letters()
-        self.model = self.tokenizer.model
-
-    def __missing__(self, word: bytes) -> tuple[int, ...]:
-        if len(self) >= self.most:
-            self.clear()
-        text = word.decode("utf-8", "replace")
-        if text.isalpha() and text == text.lower() and (text.isascii() or unicodedata.is_normalized("NFC", text)):
-            mapped = text if text.isascii() else "".join([self.letters[b] for b in word])
-            ids = tuple([t.id for t in self.model.tokenize(mapped)])
-        elif text[-1] in ".,;:!?" and len(text) > 1 and text[:-1].isalpha():
-            ids = self[word[:-1]] + self[word[-1:]]
-        else:
-            ids = tuple(self.tokenizer.encode(text, add_special_tokens=False).ids)
-        self[word] = ids
-        return ids
-
-    def encode(self, text: str | None) -> np.ndarray:
-        raw = text.encode("utf-8", "replace") if isinstance(text, str) else b""
-        if b"<|" in raw:  # may hold a special token, which is matched before anything else
-            return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4")
-        return np.fromiter(chain.from_iterable(map(self.__getitem__, raw.lower().split())), "<u4")
+def _in_slices(batch: pa.RecordBatch, column: str, most: int) -> Iterator[pa.RecordBatch]:
+    """A batch in slices whose texts have about `most` bytes together, at least one row each."""
+    size = pc.fill_null(pc.binary_length(batch[column]), 0).to_numpy(zero_copy_only=False).astype(np.int64)
+    at = np.append(np.flatnonzero(np.diff(np.cumsum(size) // most, prepend=-1)), len(size))
+    for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True):
+        yield batch.slice(a, b - a)
 
 
 def cut(n: int) -> list[tuple[int, int]]:
@@ -72,45 +39,70 @@ def cut(n: int) -> list[tuple[int, int]]:
     return [*pieces, (start, rest)] if rest else pieces
 
 
-def best_pattern(sizes: np.ndarray, worth: np.ndarray, room: int) -> tuple[float, np.ndarray]:
-    """Unbounded knapsack by dynamic programming: the most valuable multiset of sizes that fits the room."""
-    order = np.argsort(sizes)
-    s, v = sizes[order], worth[order]
-    upto = np.searchsorted(s, np.arange(room + 1), side="right")
-    best, pick = np.zeros(room + 1), np.full(room + 1, -1)
-    for c in range(1, room + 1):
-        best[c] = best[c - 1]
-        if k := upto[c]:
-            got = best[c - s[:k]] + v[:k]
-            i = int(got.argmax())
-            if got[i] > best[c] + 1e-12:
-                best[c], pick[c] = got[i], i
-    counts, c = np.zeros(len(sizes), np.int64), room
-    while c > 0:
-        if pick[c] < 0:
-            c -= 1
+def best_values(sizes: np.ndarray, worth: np.ndarray, room: int) -> np.ndarray:
+    """Most worth of a multiset of sizes (rising) for every room up to `room`: size by size, with 1, 2, 4 ... more copies at a time."""
+    best = np.zeros(room + 1)
+    for s, v in zip(sizes.tolist(), worth.tolist(), strict=True):
+        if v > best[s] + 1e-12:  # else smaller ones that fit in its place are worth as much
+            n = 1
+            while n * s <= room:
+                np.maximum(best[n * s :], best[: room + 1 - n * s] + n * v, out=best[n * s :])
+                n *= 2
+    return best
+
+
+def _trace(best: np.ndarray, sizes: np.ndarray, worth: np.ndarray, room: int) -> np.ndarray:
+    """Counts of a multiset that has the worth best[room]."""
+    counts = np.zeros(len(sizes), np.int64)
+    while best[room] > 1e-12:
+        fits = np.flatnonzero(sizes <= room)
+        got = best[room - sizes[fits]] + worth[fits]
+        i = int(got.argmax())
+        if got[i] >= best[room] - 1e-10:
+            s, v = int(sizes[fits[i]]), worth[fits[i]]
+            k = np.arange(1, room // s + 1)
+            n = int(np.argmax(np.append(best[room - k * s] + k * v < best[room] - 1e-10, True)))
+            counts[fits[i]] += n
+            room -= n * s
         else:
-            counts[order[pick[c]]] += 1
-            c -= s[pick[c]]
-    return float(best[room]), counts
+            room = int(np.searchsorted(best[: room + 1], best[room] - 1e-10))
+    return counts
+
+
+def best_patterns(sizes: np.ndarray, worth: np.ndarray, room: int, most: int = 12) -> list[np.ndarray]:
+    """Unbounded knapsack by dynamic programming: the most valuable multiset of sizes that fits the room, then the best that hold some other size."""
+    best = best_values(sizes, worth, room)
+    out = [_trace(best, sizes, worth, room)]
+    for i in np.argsort(-(best[room - sizes] + worth), kind="stable").tolist():
+        if len(out) >= most:
+            break
+        if not any(x[i] for x in out):
+            out.append(_trace(best, sizes, worth, room - int(sizes[i])))
+            out[-1][i] += 1
+    return out
 
 
-def cutting_stock(sizes: np.ndarray, demand: np.ndarray, room: int = LENGTH, gap: float = 1e-3, most: int = 800) -> list[tuple[np.ndarray, int]]:
+def cutting_stock(sizes: np.ndarray, demand: np.ndarray, room: int = LENGTH, gap: float = 1e-3, most: int = 4000) -> list[tuple[np.ndarray, int]]:
     """Patterns (counts per size) with multiplicities that together hold exactly `demand` pieces of each size.
 
     Linear program: fewest sequences that cover the demand. Columns are patterns; the simplex basis starts with
-    one size per pattern, a knapsack over the dual prices finds the column to enter, and the loop ends when no
+    one size per pattern, a knapsack over the dual prices finds columns to enter, and the loop ends when no
     pattern is worth more than 1 + gap (then the bound by scaled duals proves the plan within that gap). Whole
-    parts of the solution are taken; the few pieces left are placed largest first.
+    parts of the solution are taken; the few pieces left (fewer than a pattern holds, times the sizes, however
+    large the demand) are placed largest first.
     """
     m, left, out = len(sizes), demand.astype(np.int64).copy(), []
     if m:
         basis = np.diag((room // sizes).astype(float))
         inverse, x = np.diag(1 / np.diag(basis)), demand / np.diag(basis)
+        pool = np.zeros((0, m))
         for _ in range(most):
-            value, column = best_pattern(sizes, inverse.sum(0), room)
-            if value <= 1 + gap:
-                break
+            duals = inverse.sum(0)
+            if not len(pool) or (pool @ duals).max() <= 1 + gap:
+                pool = np.array(best_patterns(sizes, duals, room), float)
+                if (pool @ duals).max() <= 1 + gap:
+                    break
+            column = pool[int((pool @ duals).argmax())]
             d = (inverse * column).sum(1)
             with np.errstate(divide="ignore", invalid="ignore"):
                 ratio = np.where(d > 1e-9, x / d, np.inf)
@@ -169,26 +161,30 @@ def pack(docs: DataFrame, tokenizer: str, carry: list[str] | None = None, with_i
     Null or blank text: the end id alone. Repeated rows are packed each. Empty table: no rows.
     """
     scratch, names = Scratch(docs.sparkSession), carry or []
-    here = docs.select("doc_id", "text", F.monotonically_increasing_id().alias("row"), *([F.struct(*[F.col(f"`{c}`") for c in names]).alias("doc")] if names else []))
+    here = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.monotonically_increasing_id().alias("row"), *([F.struct(*[F.col(f"`{c}`") for c in names]).alias("doc")] if names else []))
     extra = [*(["ids binary"] if with_ids else []), *([f"doc {here.schema['doc'].dataType.simpleString()}"] if names else [])]
 
-    def pieces(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def pieces(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         words = WordIds(tokenizer)
-        for b in batches:
-            rows, at = [], []
-            for k, text in enumerate(b["text"]):
-                ids = np.append(words.encode(text), np.uint32(END)).astype("<u4")
-                for s, n in cut(len(ids)):
-                    raw = ids[s : s + n].tobytes()
-                    rows.append((s, n, zlib.crc32(raw), len(ids), *([raw] if with_ids else [])))
-                    at.append(k)
-            out = pd.DataFrame(rows, columns=["start", "length", "ids_crc32", "doc_tokens", *(["ids"] if with_ids else [])])
-            out.insert(0, "row", b["row"].to_numpy()[at])
-            out.insert(0, "doc_id", pd.array(b["doc_id"], dtype="Int64")[at])
-            yield out.assign(doc=b["doc"].to_numpy()[at]) if names else out
+        for batch in batches:
+            for b in _in_slices(batch, "text", SLICE):
+                ids, ends = words.encode(b["text"], END)
+                ids, rows, at, a = ids.astype("<u4", copy=False), [], [], 0
+                for k, e in enumerate(ends.tolist()):
+                    for s, n in cut(e - a):
+                        raw = ids[a + s : a + s + n].tobytes()
+                        rows.append((s, n, zlib.crc32(raw), e - a, *([raw] if with_ids else [])))
+                        at.append(k)
+                    a = e
+                at = pa.array(at, pa.int32())
+                columns = [pa.array(c, pa.int64()) if i < 4 else pa.array(c, pa.binary()) for i, c in enumerate(zip(*rows, strict=True))]
+                yield pa.RecordBatch.from_arrays(
+                    [b[c].take(at) for c in ("doc_id", "row")] + columns + ([b["doc"].take(at)] if names else []),
+                    ["doc_id", "row", "start", "length", "ids_crc32", "doc_tokens", *(["ids"] if with_ids else []), *(["doc"] if names else [])],
+                )
 
     schema = ", ".join(["doc_id long, row long, start long, length long, ids_crc32 long, doc_tokens long", *extra])
-    cutting = scratch.keep(here.mapInPandas(pieces, schema))
+    cutting = scratch.keep(here.mapInArrow(pieces, schema))
     histogram = cutting.groupBy("length").agg(F.count("*").alias("n")).toPandas().sort_values("length")
     shards = max(SHARDS, int(histogram["n"].sum()) // PER_SHARD + 1)
     sizes = histogram["length"].to_numpy().astype(np.int64)
