@@ -235,8 +235,10 @@ def one_edge_less(pattern: Pattern, directed: bool = False) -> set[Pattern]:
     return out
 
 
-def text(pattern: Pattern, vertex_names, edge_names) -> str:
+def text(pattern: Pattern, vertex_names, edge_names, directed: bool = False) -> str:
     """Readable form: paths read from the end that gives the smaller text, stars as centre and sorted arms, triangles from the best corner, others as edges in normal order."""
+    if directed:
+        return _pointed_text(pattern, vertex_names, edge_names)
     labels, edges = pattern
     name, tie = [vertex_names[x] for x in labels], {}
     near: dict[int, list[int]] = defaultdict(list)
@@ -260,3 +262,17 @@ def text(pattern: Pattern, vertex_names, edge_names) -> str:
     if len(labels) == 3 and len(edges) == 3:
         return "o" + min(walk([a, b, c, a]) for a in range(3) for b in range(3) for c in range(3) if len({a, b, c}) == 3)
     return ";".join(f"{u}:{name[u]}-{edge_names[l]}-{v}:{name[v]}" for u, v, l in edges)
+
+
+def _pointed_text(pattern: Pattern, vertex_names, edge_names) -> str:
+    """Directed chains from their first vertex, all else as edges in normal order; `>` shows the way."""
+    labels, edges = pattern
+    after, into = {u: (v, l) for u, v, l in edges}, {v for _, v, _ in edges}
+    starts = [v for v in range(len(labels)) if v not in into]
+    if len(after) == len(into) == len(edges) == len(labels) - 1 and len(starts) == 1:
+        at, out = starts[0], vertex_names[labels[starts[0]]]
+        while at in after:
+            at, l = after[at]
+            out += f"-{edge_names[l]}>{vertex_names[labels[at]]}"
+        return out
+    return ";".join(f"{u}:{vertex_names[labels[u]]}-{edge_names[l]}>{v}:{vertex_names[labels[v]]}" for u, v, l in edges)

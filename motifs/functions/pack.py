@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from .canon import Pattern, normal_form
+from .canon import Pattern, edge_sequence_form, normal_form
 
 
 def fold(digits) -> tuple[int, int]:
@@ -70,6 +70,11 @@ def fields(pattern: Pattern, directed: bool = False) -> tuple[int, ...]:
     return len(labels), len(pattern[1]), mp, mv, me, p, v, e
 
 
+def _pointed(ends: list) -> list:
+    """Edges (earlier, later, doubled label) with their way again."""
+    return [(v, u, l // 2) if l % 2 else (u, v, l // 2) for u, v, l in ends]
+
+
 def encode(pattern: Pattern, directed: bool = False) -> bytes:
     """Key of a normal form. Equal keys exactly for equal normal forms."""
     *head, p, v, e = fields(pattern, directed)
@@ -98,7 +103,7 @@ def decode(key: bytes, directed: bool = False) -> Pattern:
     rest = place[nv - 1 :]
     ends += [(rest[2 * k + 1], rest[2 * k], ties[nv - 1 + k]) for k in range(ne - nv + 1)]
     if directed:
-        ends = [(v, u, l // 2) if l % 2 else (u, v, l // 2) for u, v, l in ends]
+        ends = _pointed(ends)
     return tuple(labels), tuple(sorted(ends))
 
 
@@ -114,14 +119,14 @@ def encode_tree(pattern: Pattern) -> bytes:
     return out
 
 
-def encode_raw(pattern: Pattern, word: int = 32) -> bytes:
+def encode_raw(pattern: Pattern, word: int = 32, directed: bool = False) -> bytes:
     """The same vectors one fixed word each, behind two counts: keys without compression."""
-    labels, parents, ties, others = tree_vectors(pattern)
+    labels, parents, ties, others = tree_vectors(pattern, directed)
     digits = [len(labels), len(pattern[1]), *labels, *parents, *ties, *[x for o in others for x in o]]
     return b"".join(x.to_bytes(word // 8, "big") for x in digits)
 
 
-def decode_raw(key: bytes, word: int = 32) -> Pattern:
+def decode_raw(key: bytes, word: int = 32, directed: bool = False) -> Pattern:
     w = word // 8
     digits = [int.from_bytes(key[i : i + w], "big") for i in range(0, len(key), w)]
     nv, ne = digits[:2]
@@ -129,6 +134,8 @@ def decode_raw(key: bytes, word: int = 32) -> Pattern:
     edges = [(rest[i], i + 1, rest[nv - 1 + i]) for i in range(nv - 1)]
     others = rest[2 * (nv - 1) :]
     edges += [(others[3 * k + 1], others[3 * k], others[3 * k + 2]) for k in range(ne - nv + 1)]
+    if directed:
+        edges = _pointed(edges)
     return tuple(labels), tuple(sorted(edges))
 
 
@@ -137,15 +144,26 @@ def bits(pattern: Pattern) -> int:
     return sum(x.bit_length() for x in fields(pattern)[5:])
 
 
+def ratio(pattern: Pattern, word: int = 32) -> float:
+    """Raw bits over packed bits."""
+    return raw_bits(pattern, word) / max(bits(pattern), 1)
+
+
 def raw_bits(pattern: Pattern, word: int = 32) -> int:
     """Bits of the vectors at one word a digit: three per edge and one more."""
     return (3 * len(pattern[1]) + 1) * word
 
 
-def key_of(labels, edges, packed: bool = True, directed: bool = False) -> bytes:
-    form = normal_form(labels, edges, directed)
-    return encode(form, directed) if packed else encode_raw(form)
+def key_of(labels, edges, packed: bool = True, directed: bool = False, form: str = "adjacency") -> bytes:
+    """Key of a pattern as it comes. form: "adjacency", or "edge_sequence" (undirected), which the same packer takes."""
+    form = edge_sequence_form(labels, edges) if form == "edge_sequence" else normal_form(labels, edges, directed)
+    return key(form, packed, directed)
+
+
+def key(form: Pattern, packed: bool = True, directed: bool = False) -> bytes:
+    """Key of a pattern in either normal form: packed, or one word a digit."""
+    return encode(form, directed) if packed else encode_raw(form, directed=directed)
 
 
 def pattern_of(key: bytes, packed: bool = True, directed: bool = False) -> Pattern:
-    return decode(key, directed) if packed else decode_raw(key)
+    return decode(key, directed) if packed else decode_raw(key, directed=directed)

@@ -80,7 +80,13 @@ def report_floor(i: int, sizes: list[int], theta: str, rho: str) -> int:
     return lo
 
 
-def floors(sizes: list[int], theta: str, rho: str) -> list[int]:
-    """Floors of all partitions; equal sizes are searched once."""
+def direct_floor(i: int, sizes: list[int], theta: str, rho: str) -> int:
+    """The same floor without a search: the chance is evaluated for one count after the other, as for a loser met on the way."""
+    return next((f for f in range(1, min_count(theta, sizes[i])) if reports(f, i, sizes, theta, rho)), min_count(theta, sizes[i]))
+
+
+def floors(sizes: list[int], theta: str, rho: str, rule: str = "search") -> list[int]:
+    """Floors of all partitions by binary search or, rule "direct", count by count; equal sizes are done once."""
+    find = {"search": report_floor, "direct": direct_floor}[rule]
     once: dict[int, int] = {}
-    return [once.setdefault(n, report_floor(i, sizes, theta, rho)) if n not in once else once[n] for i, n in enumerate(sizes)]
+    return [once.setdefault(n, find(i, sizes, theta, rho)) if n not in once else once[n] for i, n in enumerate(sizes)]

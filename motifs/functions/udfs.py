@@ -15,29 +15,29 @@ def _graph(labels, edges):
     return tuple(map(int, labels)), tuple((int(e["u"]), int(e["v"]), int(e["l"])) for e in edges)
 
 
-def lower_codes(packed: bool = True):
+def lower_codes(packed: bool = True, directed: bool = False):
     """Column function: keys of the connected patterns with one edge less."""
     @F.pandas_udf("array<binary>")
     def lower(codes: pd.Series) -> pd.Series:
         out = []
         for c in codes:
-            ps = canon.one_edge_less(pack.pattern_of(bytes(c), packed))
-            out.append([pack.encode(p) if packed else pack.encode_raw(p) for p in sorted(ps)])
+            ps = canon.one_edge_less(pack.pattern_of(bytes(c), packed, directed), directed)
+            out.append([pack.key(p, packed, directed) for p in sorted(ps)])
         return pd.Series(out)
 
     return lower
 
 
-def contains_udf():
+def contains_udf(directed: bool = False):
     """Column function (code, v_labels, edges) -> whether the graph contains the pattern."""
     @F.pandas_udf("boolean")
     def contains(code: pd.Series, labels: pd.Series, edges: pd.Series) -> pd.Series:
         known: dict[bytes, tuple] = {}
         out = []
         for c, ls, es in zip(code, labels, edges, strict=True):
-            p = known.setdefault(bytes(c), pack.decode(bytes(c)))
-            g = canon.view(*_graph(ls, es))
-            out.append(canon.may_contain(canon.view(*p), g) and canon.contains(p, g))
+            p = known.setdefault(bytes(c), pack.decode(bytes(c), directed))
+            g = canon.view(*_graph(ls, es), directed)
+            out.append(canon.may_contain(canon.view(*p, directed), g) and canon.contains(p, g, directed))
         return pd.Series(out, dtype=bool)
 
     return contains

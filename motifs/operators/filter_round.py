@@ -33,7 +33,7 @@ def map_reports(graphs_p: DataFrame, sizes: Sizes, report: str = "selected", pac
         local = least[pid]
         floor = {"winners": local, "everything": 1}.get(report, floors[pid])
         for f in kernel.mine(LocalGraphs.of_arrow(t, directed), local, floor, max_edges, nodes):
-            code = pack.encode(f.pattern, directed) if packed else pack.encode_raw(f.pattern)
+            code = pack.key(f.pattern, packed, directed)
             rows.append((code, len(f.pattern[1]), pid, f.count, f.frequent, None, None))
         for metric, value in (("cpu_s", time.process_time() - clock), ("frequent_nodes", nodes.frequent), ("loser_nodes", nodes.losers), ("matches", nodes.matches)):
             rows.append((None, None, pid, None, None, metric, float(value)))
@@ -62,12 +62,12 @@ def bound(reports: DataFrame, sizes: Sizes, k: int, use_bound: bool = True) -> D
     return keep.select("code", "n_edges", "known_sum", F.col("n_reporters").cast("int").alias("n_reporters"), "upper", "settled")
 
 
-def tighten(candidates: DataFrame, reports: DataFrame, sizes: Sizes, k: int, packed: bool = True) -> DataFrame:
+def tighten(candidates: DataFrame, reports: DataFrame, sizes: Sizes, k: int, packed: bool = True, directed: bool = False) -> DataFrame:
     """Candidates under tighter caps: where a partition did not report a pattern but a smaller one inside it, that one's count caps it."""
     from ..functions.udfs import lower_codes
 
     said = reports.where("metric IS NULL").select("code", "pid", "f_i")
-    need = candidates.where("NOT settled").select("code", F.explode(lower_codes(packed)("code")).alias("low"))
+    need = candidates.where("NOT settled").select("code", F.explode(lower_codes(packed, directed)("code")).alias("low"))
     least = need.join(said.withColumnRenamed("code", "low"), "low").groupBy("code", "pid").agg(F.min("f_i").alias("m"))
     caps = F.broadcast(sizes.frame(reports.sparkSession).select("pid", "cap"))
     gain = least.join(said, ["code", "pid"], "left_anti").join(caps, "pid").groupBy("code").agg(F.sum(F.greatest(F.col("cap") - F.col("m"), F.lit(0))).alias("__gain"))
@@ -80,11 +80,11 @@ def order(candidates: DataFrame, ascending: bool = True) -> DataFrame:
     return candidates.orderBy("n_edges" if ascending else F.desc("n_edges"), "code")
 
 
-def closure_prune(candidates: DataFrame, packed: bool = True) -> DataFrame:
+def closure_prune(candidates: DataFrame, packed: bool = True, directed: bool = False) -> DataFrame:
     """Drop candidates one of whose one-edge-smaller patterns is no candidate, until none is left to drop."""
     from ..functions.udfs import lower_codes
 
-    rows = candidates.withColumn("lower", lower_codes(packed)("code"))
+    rows = candidates.withColumn("lower", lower_codes(packed, directed)("code"))
     while True:
         pairs = rows.select("code", F.explode("lower").alias("need"))
         bad = pairs.join(rows.select(F.col("code").alias("need")), "need", "left_anti").select("code").distinct()
@@ -94,9 +94,12 @@ def closure_prune(candidates: DataFrame, packed: bool = True) -> DataFrame:
         rows = kept
 
 
-def drop_rare_edges(graphs: DataFrame, k: int) -> DataFrame:
+def drop_rare_edges(graphs: DataFrame, k: int, directed: bool = False) -> DataFrame:
     """Graphs without the labelled edges that fewer than k graphs have; such edges are in no frequent pattern."""
-    ends = lambda e: F.struct(F.least(F.get("v_labels", e.u), F.get("v_labels", e.v)).alias("a"), e.l.alias("l"), F.greatest(F.get("v_labels", e.u), F.get("v_labels", e.v)).alias("b"))
+    if directed:
+        ends = lambda e: F.struct(F.get("v_labels", e.u).alias("a"), e.l.alias("l"), F.get("v_labels", e.v).alias("b"))
+    else:
+        ends = lambda e: F.struct(F.least(F.get("v_labels", e.u), F.get("v_labels", e.v)).alias("a"), e.l.alias("l"), F.greatest(F.get("v_labels", e.u), F.get("v_labels", e.v)).alias("b"))
     kinds = graphs.select("graph_id", F.explode(F.array_distinct(F.transform("edges", ends))).alias("kind"))
     common = kinds.groupBy("kind").agg(F.count("*").alias("n")).where(F.col("n") >= k).agg(F.collect_set("kind").alias("__common"))
     return graphs.join(F.broadcast(common)).withColumn("edges", F.filter("edges", lambda e: F.array_contains("__common", ends(e)))).drop("__common")

@@ -5,7 +5,7 @@ from __future__ import annotations
 from ..functions.canon import Pattern, one_edge_less
 
 
-def links(patterns: list[Pattern], maximal: bool = True) -> dict[Pattern, set[Pattern]]:
+def links(patterns: list[Pattern], maximal: bool = True, directed: bool = False) -> dict[Pattern, set[Pattern]]:
     """Per pattern its sub-patterns in the list: all of them, or only those below no other one.
 
     Sub-patterns come from deleting one edge after another; the search goes on below patterns that are not in
@@ -18,7 +18,7 @@ def links(patterns: list[Pattern], maximal: bool = True) -> dict[Pattern, set[Pa
     def under(p: Pattern) -> frozenset[Pattern]:
         if p not in below:
             found: set[Pattern] = set()
-            for q in one_edge_less(p) if len(p[1]) > least else ():
+            for q in one_edge_less(p, directed) if len(p[1]) > least else ():
                 found |= under(q) | ({q} if q in have else set())
             below[p] = frozenset(found)
         return below[p]

@@ -40,7 +40,7 @@ class Sizes:
         return spark.createDataFrame(rows, "pid int, n_i long, local_min long, cap long, report_floor long")
 
 
-def sizes(graphs_p: DataFrame, m: int, theta: str, rho: str | None) -> Sizes:
+def sizes(graphs_p: DataFrame, m: int, theta: str, rho: str | None, rule: str = "search") -> Sizes:
     """Sizes of the m partitions (rho None: only winners are reported). m numbers reach the driver.
 
     The cap is what an unreported pattern can count at most without being frequent in the partition; it does
@@ -49,5 +49,5 @@ def sizes(graphs_p: DataFrame, m: int, theta: str, rho: str | None) -> Sizes:
     count = {r["pid"]: r["count"] for r in graphs_p.groupBy("pid").count().collect()}
     n = [count.get(i, 0) for i in range(m)]
     local = [stats.min_count(theta, x) for x in n]
-    floor = local if rho is None else stats.floors(n, theta, rho)
+    floor = local if rho is None else stats.floors(n, theta, rho, rule)
     return Sizes(n, local, [stats.cap(theta, x) if x else 0 for x in n], floor, theta)

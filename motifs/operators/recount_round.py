@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import resource
+import sys
 import time
 from collections.abc import Iterator
 
@@ -17,6 +19,12 @@ from .partition import Sizes
 from .refine import recount
 
 
+def resident_kb() -> int:
+    """Most memory that this worker process has held so far."""
+    peak = resource.getrusage(resource.RUSAGE_SELF).ru_maxrss
+    return peak // 1024 if sys.platform == "darwin" else peak
+
+
 def work_list(candidates: DataFrame, reports: DataFrame, sizes: Sizes) -> DataFrame:
     """(code, pid): open candidates with the non-empty partitions that did not report them."""
     pids = F.explode(F.array(*[F.lit(i) for i, n in enumerate(sizes.n) if n] or [F.lit(-1)]))
@@ -30,9 +38,10 @@ def recounts(graphs_p: DataFrame, work: DataFrame, strategy: str = "up", packed:
         asked = {pack.pattern_of(c, packed, directed): c for c in right["code"].to_pylist()}
         rows = []
         if asked:
+            before = resident_kb()
             counts, effort = recount(LocalGraphs.of_arrow(left, directed).graphs(), list(asked), strategy, parents, directed)
             rows = [(asked[p], len(p[1]), pid, n, False, None, None) for p, n in counts.items()]
-            for metric, value in (("recount_cpu_s", time.process_time() - clock), ("tests", effort.tests), ("quick_tests", effort.quick), ("peak_entries", effort.peak)):
+            for metric, value in (("recount_cpu_s", time.process_time() - clock), ("tests", effort.tests), ("quick_tests", effort.quick), ("peak_entries", effort.peak), ("peak_rss_kb", resident_kb()), ("grown_rss_kb", resident_kb() - before)):
                 rows.append((None, None, pid, None, None, metric, float(value)))
         columns = list(zip(*rows, strict=True)) or [()] * len(_ARROW)
         return pa.Table.from_arrays([pa.array(c, f.type) for c, f in zip(columns, _ARROW, strict=True)], schema=_ARROW)
@@ -55,7 +64,7 @@ def describe(found: DataFrame, n: int, vertex_names: list[str], edge_names: list
     def read(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
             ps = [pack.pattern_of(bytes(c), packed, directed) for c in b["code"]]
-            texts = [canon.text(p, vertex_names, edge_names) for p in ps]
+            texts = [canon.text(p, vertex_names, edge_names, directed) for p in ps]
             yield b.assign(n_vertices=[len(p[0]) for p in ps], text=texts)[["code", "n_vertices", "n_edges", "frequency", "text"]]
 
     rows = found.mapInPandas(read, "code binary, n_vertices int, n_edges int, frequency long, text string")

@@ -53,7 +53,7 @@ def recount(graphs, patterns: list[Pattern], strategy: str = "up", parents: str
     order = sorted(patterns, key=lambda p: (len(p[1]), p))
     if strategy == "scan":
         return {p: s.among(p, s.all).bit_count() for p in order}, s.effort
-    above = links(order, maximal=parents == "maximal")
+    above = links(order, parents == "maximal", directed)
     kids: dict[Pattern, set[Pattern]] = defaultdict(set)
     for p, qs in above.items():
         for q in qs:

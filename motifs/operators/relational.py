@@ -49,9 +49,9 @@ TRIANGLES = _triangles()
 SHAPES = {"support_edges": EDGES, "paths2": PATHS2, "paths3": PATHS3, "stars3": STARS3, "triangles": TRIANGLES}
 
 
-def frequent(name: str, shapes: list[str], theta: str, duck: bool, detail: str = "medium") -> str:
+def frequent(name: str, shapes: list[str], theta: str, duck: bool, detail: str = "medium", known: dict[str, str] = SHAPES) -> str:
     """Patterns of the given shapes in at least theta of the graphs."""
-    union = " UNION ALL ".join(f"SELECT DISTINCT graph_id, n_vertices, n_edges, text FROM ({SHAPES[s]}) q_{s}" for s in shapes)
+    union = " UNION ALL ".join(f"SELECT DISTINCT graph_id, n_vertices, n_edges, text FROM ({known[s]}) q_{s}" for s in shapes)
     sql = f"""WITH {base(name, duck, detail)},
       size AS (SELECT count(DISTINCT graph_id) AS n FROM vs), found AS ({union}),
       counts AS (SELECT text, n_vertices, n_edges, count(*) AS frequency FROM found GROUP BY text, n_vertices, n_edges)
@@ -60,6 +60,13 @@ def frequent(name: str, shapes: list[str], theta: str, duck: bool, detail: str =
     return both(sql) if duck else sql
 
 
+CHAINS = {
+    "chain1": "SELECT graph_id, 2 AS n_vertices, 1 AS n_edges, lu || '-' || l || '>' || lv AS text FROM t",
+    "chain2": "SELECT x.graph_id, 3 AS n_vertices, 2 AS n_edges, x.lu || '-' || x.l || '>' || y.lu || '-' || y.l || '>' || y.lv AS text FROM t x JOIN t y ON x.graph_id = y.graph_id AND x.v = y.u",
+    "chain3": "SELECT x.graph_id, 4 AS n_vertices, 3 AS n_edges, x.lu || '-' || x.l || '>' || y.lu || '-' || y.l || '>' || z.lu || '-' || z.l || '>' || z.lv AS text FROM t x JOIN t y ON x.graph_id = y.graph_id AND x.v = y.u JOIN t z ON y.graph_id = z.graph_id AND y.v = z.u",
+}
+
+
 def edge_reports(name: str, theta: str, m: int, duck: bool) -> str:
     """WITH list for the filter round on single edges, partitions by graph_id modulo m, winners only."""
     return f"""{base(name, duck)},

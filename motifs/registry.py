@@ -26,8 +26,8 @@ def _shown(result: DataFrame) -> DataFrame:
     return result.select("text", "n_vertices", "n_edges", "frequency", F.round(F.col("support").cast("double"), 6).alias("support"))
 
 
-def _mined(spark: SparkSession, sf_dir: str, name: str, how: Callable, detail: str = "medium") -> DataFrame:
-    return _shown(how(collections.collection(spark, sf_dir, name, detail)))
+def _mined(spark: SparkSession, sf_dir: str, name: str, how: Callable, detail: str = "medium", directed: bool = False) -> DataFrame:
+    return _shown(how(collections.collection(spark, sf_dir, name, detail, directed)))
 
 
 def _miners(edges: int | None) -> dict[str, Callable]:
@@ -55,6 +55,17 @@ MINERS, WHOLE = _miners(EDGES), _miners(None)
 ON_CHAT = {"exhaustive_filter": lambda c: brute(c, THETA, EDGES).result}
 
 
+#: The directed variant: every recount order, raw keys, closure and caps.
+DIRECTED = {
+    "mine": {}, "mine_raw_keys": {"packed": False}, "recount_scan": {"rho": "1", "strategy": "scan"}, "recount_down": {"rho": "1", "strategy": "down"},
+    "recount_up": {"rho": "1"}, "closure_prune": {"closure": True}, "lattice_caps": {"rho": "1", "lattice_caps": True}, "prefilter_edges": {"prefilter_edges": True},
+}
+
+
+def _directed_miner(options: dict, edges: int | None) -> Callable:
+    return lambda c: mine(c, THETA, PARTS, max_edges=edges, directed=True, **options).result
+
+
 def _sql_query(template: str) -> Query:
     return lambda spark, sf_dir: workspace.run(spark, sf_dir, template)
 
@@ -102,6 +113,14 @@ def _all() -> tuple[dict[str, Query], dict[str, str]]:
                 add(f"{name}_{c}_whole", partial(_mined, name="word_whole" if c == "word" else c, how=WHOLE[name]))
         for what in relational.FILTERS:
             add(f"{what}_{c}", _sql_query(relational.filters(c, what, THETA, PARTS, False)), relational.filters(c, what, THETA, PARTS, True))
+    for c in ("session", "chat"):
+        chains = relational.frequent(c, list(relational.CHAINS), THETA, True, known=relational.CHAINS)
+        for name, options in DIRECTED.items():
+            if name == "mine" or c == "session":
+                add(f"{name}_directed_{c}", partial(_mined, name=c, how=_directed_miner(options, EDGES), directed=True), chains)
+        add(f"mine_directed_{c}_whole", partial(_mined, name=c, how=_directed_miner({}, None), directed=True))
+    for name, options in (("mine_direct_rule", {"report_rule": "direct"}), ("mine_winners_only", {"report": "winners"})):
+        add(f"{name}_order", partial(_mined, name="order", how=lambda c, o=options: mine(c, THETA, PARTS, max_edges=EDGES, **o).result), relational.frequent("order", upto3, THETA, True))
     _add_whole_words(add)
     chat = relational.frequent("chat", upto3, THETA, True)
     for name, how in ON_CHAT.items():

@@ -187,14 +187,15 @@ def rank_codes(labels: DataFrame) -> DataFrame:
     return counts.withColumn("code", F.row_number().over(Window.orderBy(F.desc("freq"), "label")) - 1).select("label", "code", "freq")
 
 
-def nest(vertices: DataFrame, edges: DataFrame) -> DataFrame:
-    """GRAPH rows from coded long forms (graph_id, vkey, code) and (graph_id, a, b, code): one edge per pair (the smallest code), no loops."""
+def nest(vertices: DataFrame, edges: DataFrame, directed: bool = False) -> DataFrame:
+    """GRAPH rows from coded long forms (graph_id, vkey, code) and (graph_id, a, b, code): one edge per pair (directed: per way; the smallest code), no loops."""
     vs = vertices.groupBy("graph_id").agg(F.array_sort(F.collect_list(F.struct("vkey", "code"))).alias("vs"))
-    pair = edges.where("a <> b").groupBy("graph_id", F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).agg(F.min("code").alias("code"))
+    low, high = (F.col("a"), F.col("b")) if directed else (F.least("a", "b"), F.greatest("a", "b"))
+    pair = edges.where("a <> b").groupBy("graph_id", low.alias("a"), high.alias("b")).agg(F.min("code").alias("code"))
     es = pair.groupBy("graph_id").agg(F.collect_list(F.struct("a", "b", "code")).alias("es"))
     keys = F.transform("vs", lambda x: x.vkey)
     at = lambda x: (F.array_position("keys", x) - 1).cast("int")
-    ends = F.transform(F.coalesce("es", F.array()), lambda e: F.struct(F.least(at(e.a), at(e.b)).alias("u"), F.greatest(at(e.a), at(e.b)).alias("v"), e.code.cast("int").alias("l")))
+    ends = F.transform(F.coalesce("es", F.array()), lambda e: F.struct((at(e.a) if directed else F.least(at(e.a), at(e.b))).alias("u"), (at(e.b) if directed else F.greatest(at(e.a), at(e.b))).alias("v"), e.code.cast("int").alias("l")))
     out = vs.join(es, "graph_id", "left").withColumn("keys", keys)
     return out.select("graph_id", F.transform("vs", lambda x: x.code.cast("int")).alias("v_labels"), F.array_sort(ends).alias("edges"))
 
@@ -208,7 +209,7 @@ class Collection:
     edge_names: list[str]
 
 
-def from_long(vertices: DataFrame, edges: DataFrame, keep: bool = True) -> Collection:
+def from_long(vertices: DataFrame, edges: DataFrame, keep: bool = True, directed: bool = False) -> Collection:
     """Code the labels of long forms and nest them; written once, as every round of a miner reads the graphs."""
     spark = vertices.sparkSession
     space = Workspace(spark)
@@ -218,12 +219,12 @@ def from_long(vertices: DataFrame, edges: DataFrame, keep: bool = True) -> Colle
     if max(map(len, names)) > ALPHABET:
         raise OverflowError(f"more than {ALPHABET} distinct labels")
     coded = [df.join(F.broadcast(c.select("label", "code")), "label").drop("label") for df, c in zip((vertices, edges), codes, strict=True)]
-    graphs = nest(*coded)
+    graphs = nest(*coded, directed)
     return Collection(space.keep(graphs) if keep else graphs, *names)
 
 
-def collection(spark: SparkSession, sf_dir: str, name: str, detail: str = "medium") -> Collection:
-    return from_long(vertices_of(spark, sf_dir, name, detail), edges_of(spark, sf_dir, name, detail))
+def collection(spark: SparkSession, sf_dir: str, name: str, detail: str = "medium", directed: bool = False) -> Collection:
+    return from_long(vertices_of(spark, sf_dir, name, detail), edges_of(spark, sf_dir, name, detail), directed=directed)
 
 
 def duck_long(name: str, detail: str = "medium") -> tuple[str, str, str]:

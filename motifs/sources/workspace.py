@@ -7,6 +7,8 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
+#: Most buckets that Spark allows a table by default.
+MOST_BUCKETS = 100_000
 TABLES = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "embeddings", "pages", "benchmark", "labels", "conversations")
 
 
@@ -41,3 +43,25 @@ class Workspace:
         path = f"{self.base}/{uuid.uuid4().hex[:8]}"
         df.write.parquet(path)
         return self.spark.read.schema(df.schema).parquet(path)
+
+    def place(self, df: DataFrame, key: str, parts: int) -> Placed:
+        """Write rows into files by a hash of `key`, one file per bucket: the rows cross the network here and never again."""
+        name = f"motifs_{uuid.uuid4().hex}"
+        buckets = min(2 * parts, MOST_BUCKETS)
+        rows = df.repartition(buckets, key).write.option("path", f"{self.base}/{name}")
+        rows.bucketBy(buckets, key).saveAsTable(name)
+        return Placed(self.spark, name)
+
+
+class Placed:
+    """A table in buckets: operators that group or join on its key read each bucket in place."""
+
+    def __init__(self, spark: SparkSession, name: str):
+        self.spark, self.name = spark, name
+
+    def rows(self) -> DataFrame:
+        return self.spark.table(self.name)
+
+    def forget(self) -> None:
+        """Take the name out of the catalog; the files are scratch of the workspace."""
+        self.spark.sql(f"DROP TABLE IF EXISTS {self.name}")
