@@ -14,6 +14,8 @@ from pyspark.sql import functions as F
 
 #: A word is a run of anything but blank, tab, line feed, vertical tab, form feed, carriage return.
 WORD = r"[^\x20\x09-\x0D]+"
+#: Most buckets that Spark allows a table by default.
+MOST_BUCKETS = 100_000
 
 
 def words_of(text: str | None) -> list[bytes]:
@@ -21,6 +23,15 @@ def words_of(text: str | None) -> list[bytes]:
     return text.encode("utf-8", "surrogatepass").split() if isinstance(text, str) else []
 
 
+def shared_folder(spark: SparkSession) -> str:
+    """The folder of spark.checkpoint.dir; where it is unset, a temporary one on a single machine, an error on a cluster."""
+    if base := spark.sparkContext.getConf().get("spark.checkpoint.dir"):
+        return base
+    if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
+        raise RuntimeError("spark.checkpoint.dir has to name a folder that all executors share")
+    return tempfile.mkdtemp(prefix="motifs-")
+
+
 class Scratch:
     """Intermediate tables as Parquet in the folder of spark.checkpoint.dir, which all executors share.
 
@@ -32,8 +43,7 @@ class Scratch:
     made: list[Scratch] | None = None
 
     def __init__(self, spark: SparkSession):
-        base = spark.sparkContext.getConf().get("spark.checkpoint.dir")
-        self.spark, self.base = spark, f"{(base or tempfile.mkdtemp(prefix='motifs-')).rstrip('/')}/{uuid.uuid4().hex}"
+        self.spark, self.base = spark, f"{shared_folder(spark).rstrip('/')}/{uuid.uuid4().hex}"
         if Scratch.made is not None:
             Scratch.made.append(self)
 
@@ -44,6 +54,19 @@ class Scratch:
         out._scratch_path = path
         return out
 
+    def keep_dealt(self, df: DataFrame, key: str) -> DataFrame:
+        """A kept table in buckets by a hash of `key`: what groups or joins by it later reads each bucket in place.
+
+        The name that Spark needs to write buckets leaves the catalog at once; the files stay with the others.
+        """
+        buckets, name = min(salt_partitions(self.spark), MOST_BUCKETS), f"scratch_{uuid.uuid4().hex}"
+        path = f"{self.base}/{name}"
+        df.repartition(buckets, key).write.option("path", path).bucketBy(buckets, key).saveAsTable(name)
+        out = self.spark.table(name)
+        self.spark.sql(f"DROP TABLE {name}")
+        out._scratch_path = path
+        return out
+
     def drop(self, *tables: DataFrame) -> None:
         """Delete tables that nothing reads any more."""
         for t in tables:

@@ -26,7 +26,7 @@ def op1_language_families(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op2_pareto_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _table(spark, sf_dir, "documents").select("doc_id", "text", "source")
-    return mixing.mix(docs, carry=[]).select("doc_id", "size", "source_size", "target", "taken", "copies")
+    return mixing.mix(docs, carry=[]).select("doc_id", "size", "source_size", "target", "taken", "copies", "inclusion")
 
 
 def tokenizer_path() -> str:
@@ -61,7 +61,7 @@ def op7_importance_resampling(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op8_gray_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _table(spark, sf_dir, "documents").select("doc_id", "text")
-    return simhash.near_duplicates(docs, carry=[]).drop("row")
+    return simhash.near_duplicates(docs, carry=[]).drop("row", "group")
 
 
 def op9_repeated_passages(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -53,59 +53,68 @@ def gray_rank(x: np.ndarray) -> np.ndarray:
 
 
 class GrayIndex:
-    """Fingerprints in Gray order under nodes that hold the bits their members share (mask and pattern).
+    """Fingerprints of many groups in Gray order under nodes that hold the bits their members share (mask and pattern).
 
-    A pair of nodes is opened only while the differences accumulated on bits that both share stay within the
-    radius; a whole group of pairs falls with the first node pair that exceeds it.
+    A node has up to FAN children that follow each other in Gray order; the top node of a group holds all of it, be
+    it two prints or thousands. A pair of nodes is opened only while the differences accumulated on bits that both
+    share stay within the radius; a whole group of pairs falls with the first node pair that exceeds it. Prints are
+    compared nowhere else: `opened` counts pairs of nodes, `pruned` those that fell, `compared` pairs of prints.
     """
 
-    def __init__(self, prints: np.ndarray):
-        self.order = np.argsort(gray_rank(prints), kind="stable")
-        low = prints[self.order]
-        self.levels = [(low, np.full(len(low), ~np.uint64(0)))]
-        while len(self.levels[-1][0]) > 1:
-            pattern, mask = self.levels[-1]
-            starts = np.arange(0, len(pattern), FAN)
+    def __init__(self, prints: np.ndarray, group: np.ndarray | None = None):
+        group = np.zeros(len(prints), np.int64) if group is None else group
+        self.order = np.lexsort((gray_rank(prints), group))
+        pattern, at = prints[self.order], group[self.order]
+        mask = np.full(len(pattern), ~np.uint64(0))
+        self.levels = [(pattern, mask, np.zeros(0, np.int64), np.zeros(0, np.int64))]
+        self.opened = self.pruned = self.compared = 0
+        while len(at) and (at[1:] == at[:-1]).any():
+            new = np.flatnonzero(np.append(True, at[1:] != at[:-1]))
+            place = np.arange(len(at)) - np.repeat(new, np.diff(np.append(new, len(at))))
+            starts = np.flatnonzero(place % FAN == 0)
+            many = np.diff(np.append(starts, len(at)))
             first = pattern[starts]
-            apart = (pattern ^ np.repeat(first, np.diff(np.append(starts, len(pattern))))) | ~mask
-            shared = ~np.bitwise_or.reduceat(apart, starts)
-            self.levels.append((first & shared, shared))
+            shared = ~np.bitwise_or.reduceat((pattern ^ np.repeat(first, many)) | ~mask, starts)
+            pattern, mask, at = first & shared, shared, at[starts]
+            self.levels.append((pattern, mask, starts, many))
 
     def pairs(self, near: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-        """Index pairs (in the given order of fingerprints) within `near` bits, each once, in blocks."""
+        """Index pairs (in the given order of fingerprints) of one group within `near` bits, each once, in blocks."""
         top = len(self.levels) - 1
-        todo = [(top, np.zeros(1, np.int64), np.zeros(1, np.int64))]
+        roots = np.arange(len(self.levels[top][0]))
+        todo = [(top, roots, roots)] if top else []
         while todo:
             level, i, j = todo.pop()
-            if len(i) > PAIRS // (FAN * FAN) and level:
+            _, _, starts, many = self.levels[level]
+            n = many[i] * many[j]
+            if len(i) > 1 and n.sum() > PAIRS:
                 half = len(i) // 2
                 todo += [(level, i[half:], j[half:]), (level, i[:half], j[:half])]
                 continue
-            if level:
-                below = len(self.levels[level - 1][0])
-                kids = np.arange(FAN)
-                a = (i[:, None, None] * FAN + kids[None, :, None] + 0 * kids[None, None, :]).ravel()
-                b = (j[:, None, None] * FAN + kids[None, None, :] + 0 * kids[None, :, None]).ravel()
-                real = (a < below) & (b < below) & (a <= b)
-                if level == 1:
-                    real &= a < b
-                a, b = a[real], b[real]
-                pattern, mask = self.levels[level - 1]
-                close = np.bitwise_count((pattern[a] ^ pattern[b]) & mask[a] & mask[b]) <= near
-                a, b = a[close], b[close]
-                if level == 1:
-                    if len(a):
-                        yield self.order[a], self.order[b]
-                elif len(a):
-                    todo.append((level - 1, a, b))
-
-
-def local_links(prints: np.ndarray, ids: np.ndarray, near: int) -> tuple[np.ndarray, np.ndarray]:
-    """A forest (each id to the smallest id of its local component) over all pairs within `near` bits."""
+            self.opened += len(i)
+            which = np.repeat(np.arange(len(i)), n)
+            k = np.arange(len(which)) - np.repeat(np.cumsum(n) - n, n)
+            a, b = starts[i][which] + k // many[j][which], starts[j][which] + k % many[j][which]
+            real = (a < b) if level == 1 else (a <= b)
+            a, b = a[real], b[real]
+            pattern, mask, _, _ = self.levels[level - 1]
+            close = np.bitwise_count((pattern[a] ^ pattern[b]) & mask[a] & mask[b]) <= near
+            if level == 1:
+                self.compared += len(a)
+                if close.any():
+                    yield self.order[a[close]], self.order[b[close]]
+            else:
+                self.pruned += len(a) - int(close.sum())
+                if close.any():
+                    todo.append((level - 1, a[close], b[close]))
+
+
+def local_links(prints: np.ndarray, ids: np.ndarray, near: int, group: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """A forest (each id to the smallest id of its local component) over all pairs of a group within `near` bits."""
     order = np.argsort(ids, kind="stable")
-    prints, ids = prints[order], ids[order]
+    prints, ids, group = prints[order], ids[order], None if group is None else group[order]
     root = np.arange(len(ids))
-    for a, b in GrayIndex(prints).pairs(near):
+    for a, b in GrayIndex(prints, group).pairs(near):
         while True:
             low = np.minimum(root[a], root[b])
             if (root[a] == low).all() and (root[b] == low).all():
@@ -135,38 +144,28 @@ def _grouped(batches: Iterator[pd.DataFrame], key: str) -> Iterator[pd.DataFrame
 def _link_groups(near: int):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in _grouped(batches, "k"):
-            k, f, r = b["k"].to_numpy(), b["f"].to_numpy().astype(np.int64).view(np.uint64), b["r"].to_numpy()
-            starts = np.flatnonzero(np.append(True, k[1:] != k[:-1]))
-            sizes = np.diff(np.append(starts, len(k)))
-            size_of = np.repeat(sizes, sizes)
-            us, vs = [], []
-            for d in range(1, FAN):  # small groups: neighbours at each distance, all groups at once
-                i = np.flatnonzero((size_of[:-d] <= FAN) & (k[:-d] == k[d:])) if len(k) > d else np.zeros(0, int)
-                i = i[np.bitwise_count(f[i] ^ f[i + d]) <= near]
-                us.append(np.maximum(r[i], r[i + d]))
-                vs.append(np.minimum(r[i], r[i + d]))
-            for s, n in zip(starts[sizes > FAN], sizes[sizes > FAN], strict=True):
-                u, v = local_links(f[s : s + n], r[s : s + n], near)
-                us.append(u)
-                vs.append(v)
-            yield pd.DataFrame({"a": np.concatenate(us), "b": np.concatenate(vs)})
+            k, f = b["k"].to_numpy(), b["f"].to_numpy().astype(np.int64)
+            same = k[1:] == k[:-1]
+            some = np.append(same, False) | np.append(False, same)  # a print alone with its key has no pair there
+            u, v = local_links(f[some].view(np.uint64), f[some], near, k[some])
+            yield pd.DataFrame({"a": u, "b": v})
 
     return run
 
 
 def similar(scratch: Scratch, prints: DataFrame, near: int = NEAR, block: int = BLOCK) -> DataFrame:
-    """(a, b): links that join all pairs of `prints` (f: fingerprint, r: id, one row each) within `near` bits.
+    """(a, b): links that join all pairs of `prints` (f: distinct fingerprints) within `near` bits.
 
     The 64 bits are cut into near + 2 runs; two prints within `near` bits agree on at least two runs, so each
     print goes to one group per pair of runs, keyed by its bits there, and every group is joined with itself
-    through a GrayIndex. Groups over `block` rows are dealt into blocks by hash, and each pair of blocks is a
+    through a GrayIndex that orders the prints of all groups of a task. Groups over `block` rows are dealt into blocks by hash, and each pair of blocks is a
     group of its own, so no task holds more than two blocks of a key.
     """
     cuts = np.linspace(0, 64, near + 3).astype(int)
     runs = [((1 << int(hi)) - 1) ^ ((1 << int(lo)) - 1) for lo, hi in zip(cuts[:-1], cuts[1:], strict=True)]
     masks = [(x | y) - (1 << 64) if (x | y) >= 1 << 63 else x | y for x, y in combinations(runs, 2)]
     keys = F.array(*[F.xxhash64(F.lit(i), F.col("f").bitwiseAND(F.lit(m))) for i, m in enumerate(masks)])
-    rows = prints.select("f", "r", F.explode(keys).alias("k"))
+    rows = prints.select("f", F.explode(keys).alias("k"))
     large = scratch.keep(rows.groupBy("k").agg(F.count("*").alias("n")).where(F.col("n") > block))
     if large.isEmpty():
         dealt = rows
@@ -175,8 +174,8 @@ def similar(scratch: Scratch, prints: DataFrame, near: int = NEAR, block: int =
         mine = F.pmod(F.xxhash64("f", F.lit(7)), blocks).cast("int")
         other = F.explode(F.sequence(F.lit(0), blocks - 1))
         spread = rows.join(large, "k", "left").withColumn("mine", F.coalesce(mine, F.lit(0))).withColumn("n", F.coalesce("n", F.lit(1)))
-        dealt = spread.select("f", "r", "k", "mine", "n", other.alias("other")).select(
-            "f", "r", F.when(F.col("n") <= block, F.col("k")).otherwise(F.xxhash64("k", F.least("mine", "other"), F.greatest("mine", "other"))).alias("k"),
+        dealt = spread.select("f", "k", "mine", "n", other.alias("other")).select(
+            "f", F.when(F.col("n") <= block, F.col("k")).otherwise(F.xxhash64("k", F.least("mine", "other"), F.greatest("mine", "other"))).alias("k"),
         )
     tasks = dealt.repartition("k").sortWithinPartitions("k")
     return tasks.mapInPandas(_link_groups(near), "a long, b long")
@@ -186,11 +185,13 @@ def near_duplicates(docs: DataFrame, carry: list[str] | None = None, near: int =
     """Fingerprint of each document and the component it falls into.
 
     docs: doc_id, text and others (`carry` names those handed through as struct `doc`; default all). Returns
-    doc, doc_id, row, fingerprint (16 hex digits), component_id (the smallest doc_id reachable through fingerprints
-    that differ in at most `near` bits). Documents with one fingerprint form one node, so copies cost nothing.
+    doc, doc_id, fingerprint (16 hex digits), component_id (the smallest doc_id reachable through fingerprints
+    that differ in at most `near` bits), row, group (smallest fingerprint of the component, as a signed number).
+    Components are of fingerprints, so copies cost nothing.
 
     Null or blank text: fingerprint 0, linked like any other. Repeated rows each come back. Null doc_id: the
-    row joins its fingerprint's component. Empty table: no rows.
+    row's fingerprint links like any other, also as a bridge; the component's id comes from the ids there are,
+    null if there is none. Empty table: no rows.
     """
     scratch = Scratch(docs.sparkSession)
     names = docs.columns if carry is None else carry
@@ -199,18 +200,18 @@ def near_duplicates(docs: DataFrame, carry: list[str] | None = None, near: int =
         *([F.struct(*[F.col(f"`{c}`") for c in names]).alias("doc")] if names else []),
     ))
     prints = scratch.keep(marked.groupBy("f").agg(F.min("doc_id").alias("r")))
-    links = similar(scratch, prints.where("r IS NOT NULL"), near, block)
-    roots = components(scratch, links)
-    of = scratch.keep(prints.join(roots, F.col("r") == F.col("node"), "left").select(F.col("f").alias("__f"), F.coalesce("root", "r").alias("component_id")))
+    roots = components(scratch, similar(scratch, prints.select("f"), near, block))
+    of = scratch.keep(prints.join(roots, F.col("f") == F.col("node"), "left").select(F.col("f").alias("__f"), F.coalesce("root", "f").alias("group"), "r"))
+    least = of.groupBy("group").agg(F.min("r").alias("component_id"))
+    of = scratch.keep(of.drop("r").join(least, "group"))
     out = marked.join(of, F.col("f") == F.col("__f"))
-    return out.select(*(["doc"] if names else []), "doc_id", F.lower(F.lpad(F.hex("f"), 16, "0")).alias("fingerprint"), "component_id", "row")
+    return out.select(*(["doc"] if names else []), "doc_id", F.lower(F.lpad(F.hex("f"), 16, "0")).alias("fingerprint"), "component_id", "row", "group")
 
 
 def one_of_each(docs: DataFrame, **options) -> DataFrame:
-    """The documents, one of each component: that of the smallest id; of repeated ids one row. Documents without an id are told apart by fingerprint."""
+    """The documents, one of each component: that of the smallest id; of repeated ids, or where no member has an id, one row."""
     scratch = Scratch(docs.sparkSession)
     marked = near_duplicates(docs, **options)
     first = marked.where(F.col("component_id").isNull() | (F.col("doc_id") == F.col("component_id")))
-    group = F.coalesce(F.col("component_id").cast("string"), F.col("fingerprint"))
-    again = scratch.keep(first.groupBy(group.alias("__g")).agg(F.count("*").alias("__n"), F.min("row").alias("__first")).where("__n > 1").drop("__n"))
-    return first.join(again, group == F.col("__g"), "left").where("__first IS NULL OR row = __first").select("doc.*")
+    again = scratch.keep(first.groupBy(F.col("group").alias("__g")).agg(F.count("*").alias("__n"), F.min("row").alias("__first")).where("__n > 1").drop("__n"))
+    return first.join(again, F.col("group") == F.col("__g"), "left").where("__first IS NULL OR row = __first").select("doc.*")
