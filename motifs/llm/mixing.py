@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -10,6 +12,8 @@ from .ranking import take_in_order
 
 #: Weights by place of the source in code-point order, repeating; the most copies of a document.
 WEIGHTS, MOST = (5, 2, 1), 3
+#: Power of a document's length by which its inclusion odds fall, and halvings in the search for a source's odds.
+TILT, HALVINGS = 0.5, 60
 
 
 def source_targets(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: int = MOST) -> DataFrame:
@@ -40,17 +44,48 @@ def source_targets(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: i
     return per.select("__source", "source_size", "__n", target.alias("target"))
 
 
+def _length_odds(size):
+    """Log odds that a document's length adds: its length to the power of -TILT, by powers of two."""
+    return F.floor(F.log2(F.greatest(size, F.lit(1)))) * F.lit(-TILT * math.log(2))
+
+
+def inclusion_odds(base: DataFrame, targets: DataFrame, most: int = MOST) -> DataFrame:
+    """(__s, source_size, target, __n, __whole, __words, __level) per source.
+
+    __whole copies of every document are certain; __words of the target are left for the draw. A document's log
+    inclusion odds are __level plus what its length adds; the level is the one at which the expected words are
+    __words, found by halving over the source's sums per power of two of the length (some thirty numbers).
+    """
+    sums = base.groupBy("__source", _length_odds(F.col("__size")).alias("o")).agg(F.sum("__size").alias("w"))
+    lists = sums.groupBy("__source").agg(F.collect_list(F.struct("o", "w")).alias("__sums")).withColumnRenamed("__source", "__s")
+    per = targets.join(lists, F.col("__source").eqNullSafe(F.col("__s"))).drop("__source")
+    rate = F.when(F.col("source_size") > 0, F.col("target") / F.col("source_size")).otherwise(F.lit(0.0))
+    per = per.withColumn("__whole", F.least(F.floor(rate), F.lit(most)))
+    per = per.withColumn("__words", F.greatest(F.round(F.col("target") - F.col("__whole") * F.col("source_size")), F.lit(0)).cast("long"))
+
+    def halve(ends, _):
+        mid = (ends["lo"] + ends["hi"]) / 2
+        expected = F.aggregate("__sums", F.lit(0.0), lambda acc, e: acc + e["w"] / (1 + F.exp(-(mid + e["o"]))))
+        return F.when(expected < F.col("__words"), F.struct(mid.alias("lo"), ends["hi"].alias("hi"))).otherwise(F.struct(ends["lo"].alias("lo"), mid.alias("hi")))
+
+    search = F.aggregate(F.sequence(F.lit(1), F.lit(HALVINGS)), F.struct(F.lit(-60.0).alias("lo"), F.lit(60.0).alias("hi")), halve, lambda ends: ends["hi"])
+    return per.withColumn("__level", search).drop("__sums")
+
+
 def mix(docs: DataFrame, carry: list[str] | None = None, weights: tuple[int, ...] = WEIGHTS, most: int = MOST, seed: int = 17) -> DataFrame:
     """Decide how often each document is taken.
 
     docs: doc_id, text, source and any other columns; `carry` names those to hand through (default: all).
-    Returns the carried columns as struct `doc`, with doc_id, size, source_size, target, copies, taken.
+    Returns the carried columns as struct `doc`, with doc_id, size, source_size, target, copies, taken, and of the
+    draw: inclusion (probability), pareto_rank.
 
-    Every document of a source has the inclusion rate target/size of that source. Its whole part is given to
-    all as certain copies; the fraction p is drawn by Pareto order sampling: the rank of a document is its
-    random odds u/(1-u) over its inclusion odds p/(1-p), in one source simply random order, and documents are taken in rank order while they fit
-    the words that the whole copies leave of the target; one that does not fit is passed over. u is a hash of id and seed, so reruns agree; rows
-    that repeat an id get ranks by their place among equals, broken by size and source.
+    A source takes target/size words a word. The whole part is given to all its documents as certain copies.
+    The rest is a Pareto order sample of unequal probabilities: the inclusion odds of a document fall with the
+    root of its length (so the words go to more documents), at a level that makes the expected words those that are
+    left of the target. Its rank is its random odds u/(1-u) over its inclusion odds p/(1-p), and documents are taken in
+    order of rank up to a fixed size in words: one that does not fit is passed over. u is a hash of id, text and seed, so
+    reruns agree; without an id the row's place among the input files counts too, so that no two such rows draw alike.
+    Rows equal in id and text draw the same u and are told apart by their place.
 
     Null or blank text: size 0, takes 0 words. Null source: a source of its own, last. Empty table: no rows.
     """
@@ -58,26 +93,22 @@ def mix(docs: DataFrame, carry: list[str] | None = None, weights: tuple[int, ...
     names = docs.columns if carry is None else carry
     base = scratch.keep(docs.select(
         F.struct(*[F.col(f"`{c}`") for c in names]).alias("doc") if names else F.lit(None).cast("string").alias("doc"),
-        F.col("doc_id"), F.col("source").alias("__source"), F.monotonically_increasing_id().alias("__row"),
+        F.col("doc_id"), F.col("source").alias("__source"), F.monotonically_increasing_id().alias("__row"), F.xxhash64("text").alias("__h"),
         F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("long").alias("__size"),
     ))
     targets = scratch.keep(source_targets(base.select("__source", "__size"), weights, most))
-    rate = F.when(F.col("source_size") > 0, F.col("target") / F.col("source_size")).otherwise(F.lit(0.0))
-    t = targets.withColumn("__rate", rate).withColumn("__whole", F.least(F.floor("__rate"), F.lit(most))).withColumnRenamed("__source", "__s")
-    rows = base.join(t, F.col("__source").eqNullSafe(F.col("__s")))
-    p = F.col("__rate") - F.col("__whole")
-    u = unit("doc_id", seed=seed)
-    rank = (u / (1 - u)) / (F.greatest(p, F.lit(1e-12)) / (1 - p))
-    # odds back to (0, 1), so that ranks of one source spread evenly over the buckets
-    spread = rank * (F.greatest(p, F.lit(1e-12)) / (1 - p))
+    rows = base.join(scratch.keep(inclusion_odds(base, targets, most)), F.col("__source").eqNullSafe(F.col("__s")))
+    u = unit("doc_id", "__h", F.when(F.col("doc_id").isNull(), F.col("__row")), seed=seed)
+    log_odds = F.col("__level") + _length_odds(F.col("__size"))
+    log_rank = F.log(u) - F.log1p(-u) - log_odds
     rows = rows.select(
         "doc", "doc_id", "__size", "source_size", "target", "__whole",
+        (1 / (1 + F.exp(-log_odds))).alias("inclusion"), F.exp(log_rank).alias("pareto_rank"),
         F.coalesce(F.concat(F.lit("s"), F.col("__source")), F.lit("n")).alias("__g"),
-        (spread / (1 + spread)).alias("__z"),
+        # rank over one plus rank: the same order, between 0 and 1
+        (1 / (1 + F.exp(-log_rank))).alias("__z"),
         F.struct(F.col("doc_id"), F.col("__size"), F.col("__row")).alias("__tie"),
-        F.col("__size").alias("__a"),
-        F.greatest(F.round(F.col("target") - F.col("__whole") * F.col("source_size")), F.lit(0)).cast("long").alias("__b"),
-        "__n",
+        F.col("__size").alias("__a"), F.col("__words").alias("__b"), "__n",
     )
     rows = scratch.keep(rows)
     scratch.drop(base, targets)
@@ -85,7 +116,7 @@ def mix(docs: DataFrame, carry: list[str] | None = None, weights: tuple[int, ...
     copies = (F.col("__whole") + F.when(F.col("__taken") & (F.col("__whole") < most), 1).otherwise(0)).cast("int")
     return rows.select(
         "doc", "doc_id", F.col("__size").alias("size"), "source_size", "target",
-        copies.alias("copies"), (copies * F.col("__size")).cast("long").alias("taken"),
+        copies.alias("copies"), (copies * F.col("__size")).cast("long").alias("taken"), "inclusion", "pareto_rank",
     )
 
 
