@@ -1,8 +1,9 @@
-"""Substring dedup: recurring passages confirmed by window hashes, located by sharded Aho-Corasick automata."""
+"""Substring dedup: recurring passages are confirmed by counts of windows, then located by sharded Aho-Corasick automata."""
 
 from __future__ import annotations
 
 from collections.abc import Iterator
+from itertools import repeat
 
 import ahocorasick
 import numpy as np
@@ -14,15 +15,24 @@ from .common import Scratch, WordHash, by_size, mixed, salt_partitions, words_of
 
 #: Words of a window, words of the seed by which windows are found, characters of text in one shard.
 WINDOW, SEED, SHARD = 35, 8, 2_000_000
+#: Words of a block (every window of a passage holds a whole one), windows of the longest passage that travels in one piece.
+BLOCK, PIECE = (WINDOW + 1) // 2, 64
+#: Matches whose surroundings are compared at once.
+AT_ONCE = 1 << 16
 
 
 def _rolling(h: np.ndarray, n: int) -> np.ndarray:
     """Hash of each run of n consecutive values."""
-    out = np.zeros(max(len(h) - n + 1, 0), np.uint64)
-    if len(out):
-        factor = np.uint64(0x9E3779B97F4A7C15)
-        for j in range(n):
-            out = out * factor + h[j : j + len(out)]
+    size, factor = max(len(h) - n + 1, 0), 0x9E3779B97F4A7C15
+    out, have, run, length = np.zeros(size, np.uint64), 0, h, 1
+    while n and size:  # runs of 1, 2, 4 ... values, joined by the bits of n
+        if n & 1:
+            out = out * np.uint64(pow(factor, length, 1 << 64)) + run[have : have + size]
+            have += length
+        n >>= 1
+        if n:
+            run = run[: len(run) - length] * np.uint64(pow(factor, length, 1 << 64)) + run[length:]
+            length *= 2
     return mixed(out)
 
 
@@ -73,46 +83,103 @@ def _signed(x: np.ndarray) -> np.ndarray:
     return np.ascontiguousarray(x).view(np.int64)
 
 
-def covered(w: Windows, known: np.ndarray) -> np.ndarray:
-    """Marks of the words that recurring windows cover, located by an automaton over the confirmed passages.
+def pieces(w: Windows, known: np.ndarray) -> Iterator[tuple[np.ndarray, int, int]]:
+    """(codes, first word, end): the confirmed passages of a batch of texts, each code at its first place only.
 
-    Passages are runs of confirmed windows. Each is put into the automaton as windows laid end to end, the
-    last one flush with its end; every text of the shard is then streamed through it, and each match covers
-    its words. The automaton's symbols are words by their 64-bit hash.
+    A passage is a run of confirmed windows that follow each other, so every window inside it is confirmed; long
+    ones are cut so that each window lies whole in one piece.
     """
-    total = int(w.ends[-1]) if len(w.ends) else 0
-    marks = np.zeros(total + 1, np.int64)
-    if not len(known) or not len(w.at):
-        return marks[:total] > 0
-    per_span = np.isin(w.span_code, known)
-    good = np.repeat(per_span, w.span_to - w.span_from) | np.isin(w.hash, known)
-    at = w.at[good]
-    if not len(at):
-        return marks[:total] > 0
-    inside = np.zeros(total + 1, np.int64)
-    np.add.at(inside, at, 1)
-    np.add.at(inside, at + WINDOW, -1)
-    letters = np.unique(w.word[np.cumsum(inside[:total]) > 0])
-    place = np.minimum(np.searchsorted(letters, w.word), len(letters) - 1)
-    known_word = letters[place] == w.word
-    symbol = place + 1
-    automaton = ahocorasick.Automaton(ahocorasick.STORE_INTS, ahocorasick.KEY_SEQUENCE)
-    cut = np.flatnonzero(np.append(True, at[1:] != at[:-1] + 1))
-    for s, e in zip(at[cut].tolist(), at[np.append(cut[1:], len(at)) - 1].tolist(), strict=True):
-        for p in [*range(s, e, WINDOW), e]:
-            automaton.add_word(tuple(symbol[p : p + WINDOW].tolist()), WINDOW)
-    automaton.make_automaton()
-    # a word that no passage has ends every match, so texts stream in stretches of words that passages have
-    fresh = np.zeros(total + 1, bool)
-    fresh[w.starts] = True
-    begins = np.flatnonzero(known_word & (fresh[:total] | ~np.append(False, known_word[:-1])))
-    stops = np.flatnonzero(known_word & (np.append(~known_word[1:], True) | fresh[1:])) + 1
-    for start, stop in zip(begins.tolist(), stops.tolist(), strict=True):
-        if stop - start >= WINDOW:
-            for end, n in automaton.iter(tuple(symbol[start:stop].tolist())):
-                marks[start + end - n + 1] += 1
-                marks[start + end + 1] -= 1
-    return np.cumsum(marks[:total]) > 0
+    spans = np.flatnonzero(np.isin(w.span_code, known))
+    spans = spans[np.unique(w.span_code[spans], return_index=True)[1]]
+    alone = np.flatnonzero(np.isin(w.hash, known))
+    alone = alone[np.unique(w.hash[alone], return_index=True)[1]]
+    n = w.span_to[spans] - w.span_from[spans]
+    inside = np.repeat(w.span_from[spans] - np.cumsum(n) + n, n) + np.arange(n.sum())
+    at = np.append(inside, alone)
+    code = np.append(np.repeat(w.span_code[spans], n), w.hash[alone])
+    order = np.lexsort((code, at))
+    at, code = at[order], code[order]
+    first = w.at[at]
+    if len(at):
+        run = np.cumsum(np.append(True, (np.diff(first) > 1) | (np.diff(np.searchsorted(w.ends, first, side="right")) > 0)))
+        start = first[np.searchsorted(run, run)]
+        piece = np.flatnonzero(np.append(True, (run[1:] != run[:-1]) | ((first - start)[1:] // PIECE != (first - start)[:-1] // PIECE)))
+        for a, b in zip(piece.tolist(), np.append(piece[1:], len(at)).tolist(), strict=True):
+            yield np.unique(code[a:b]), int(first[a]), int(first[b - 1]) + WINDOW
+
+
+class Passages:
+    """Confirmed passages as an Aho-Corasick automaton of their blocks; the symbols are words themselves, numbered.
+
+    Every passage is cut into blocks of BLOCK words from its first word on. Any window of it holds a whole block, so
+    each occurrence of a window in a text shows as a match of the automaton. From each match the agreement with the
+    passage is followed to both sides word by word; where WINDOW words agree, the text holds confirmed windows.
+    """
+
+    def __init__(self, texts: list[bytes]):
+        words = [t.split() for t in texts]
+        self.number = {x: i for i, x in enumerate(dict.fromkeys(x for ws in words for x in ws), 1)}
+        edge = np.zeros(WINDOW, np.int64)  # 0 stands for no word of a passage
+        parts = [np.fromiter(map(self.number.__getitem__, ws), np.int64, len(ws)) for ws in words]
+        self.line = np.concatenate([edge, *(x for p in parts for x in (p, edge))])
+        at = WINDOW + np.cumsum([0, *(len(p) + WINDOW for p in parts)])
+        places: dict[tuple, list[int]] = {}
+        for a, p in zip(at.tolist(), parts, strict=False):
+            ids = p.tolist()
+            for j in range(0, len(ids) - BLOCK + 1, BLOCK):
+                places.setdefault(tuple(ids[j : j + BLOCK]), []).append(a + j)
+        #: the places of block k in the line are place[first[k]:first[k + 1]]
+        self.first = np.cumsum([0, *map(len, places.values())])
+        self.place = np.fromiter((x for xs in places.values() for x in xs), np.int64, int(self.first[-1]))
+        self.automaton = ahocorasick.Automaton(ahocorasick.STORE_INTS, ahocorasick.KEY_SEQUENCE)
+        for i, key in enumerate(places):
+            self.automaton.add_word(key, i)
+        if places:
+            self.automaton.make_automaton()
+
+    def marks(self, texts: list[list[bytes]]) -> list[np.ndarray]:
+        """Per text (its words) whether each word lies in a window that the passages hold.
+
+        The texts are laid end to end with a word that no passage has between them. Such a word ends every match,
+        so what streams through the automaton are the stretches of words that passages have.
+        """
+        sizes = np.array([len(ws) for ws in texts], np.int64)
+        starts = WINDOW + np.cumsum(sizes + 1) - sizes - 1
+        line = np.full(int(sizes.sum()) + len(texts) + 2 * WINDOW, -1)
+        for a, ws in zip(starts.tolist(), texts, strict=True):
+            line[a : a + len(ws)] = np.fromiter(map(self.number.get, ws, repeat(-1)), np.int64, len(ws))
+        marks = np.zeros(len(line) + 1, np.int64)
+        if len(self.place):
+            known = line > 0
+            begins = np.flatnonzero(known[1:] & ~known[:-1]) + 1
+            stops = np.flatnonzero(known[:-1] & ~known[1:]) + 1
+            long = stops - begins >= WINDOW
+            ends, blocks = [], []
+            for a, b in zip(begins[long].tolist(), stops[long].tolist(), strict=True):
+                for end, block in self.automaton.iter(tuple(line[a:b].tolist())):
+                    ends.append(a + end)
+                    blocks.append(block)
+            for lo in range(0, len(ends), AT_ONCE):
+                end, block = np.array(ends[lo : lo + AT_ONCE], np.int64), np.array(blocks[lo : lo + AT_ONCE], np.int64)
+                many = self.first[block + 1] - self.first[block]
+                d = np.repeat(end - BLOCK + 1, many)
+                p = self.place[np.repeat(self.first[block] - np.cumsum(many) + many, many) + np.arange(len(d))]
+                left, right = self._agree(line, d, p, -1), self._agree(line, d + BLOCK - 1, p + BLOCK - 1, 1)
+                whole = left + BLOCK + right >= WINDOW
+                np.add.at(marks, (d - left)[whole], 1)
+                np.add.at(marks, (d + BLOCK + right)[whole], -1)
+        on = np.cumsum(marks) > 0
+        return [on[a : a + n] for a, n in zip(starts.tolist(), sizes.tolist(), strict=True)]
+
+    def _agree(self, line: np.ndarray, d: np.ndarray, p: np.ndarray, way: int) -> np.ndarray:
+        """How many words beyond (d, p) agree in text and passage, up to WINDOW - 1."""
+        run, live = np.zeros(len(d), np.int64), np.arange(len(d))
+        for t in range(1, WINDOW):
+            live = live[line[d[live] + way * t] == self.line[p[live] + way * t]]
+            if not len(live):
+                break
+            run[live] = t
+        return run
 
 
 def remove_repeats(docs: DataFrame, carry: list[str] | None = None, shard: int = SHARD, as_is: bool = False) -> DataFrame:
@@ -125,20 +192,22 @@ def remove_repeats(docs: DataFrame, carry: list[str] | None = None, shard: int =
     1. Seeds: every text's window seeds are counted over all documents; those met once are done with.
     2. Spans: around recurring seeds, spans of windows are counted whole; where one seed has different
        spans, the windows of those are counted one by one. What recurs is confirmed.
-    3. Each shard of documents gets the codes confirmed for it, compiles the passages they stand for into an
-       Aho-Corasick automaton and streams its documents through it.
-    Shards are dealt by row, so a hot passage or source spreads over all of them. Codes are 64-bit hashes.
+    3. Passages: each confirmed code has a home, the first shard of documents that has it; from there its words go,
+       as part of a passage, to every shard of documents that has the code.
+    4. Each shard compiles the passages sent to it into an Aho-Corasick automaton (`Passages`) and streams all its
+       documents through it. The automaton alone decides, by words: codes only say which passages a shard needs.
+    Documents are dealt to shards by row, once, so a hot passage or source spreads over all of them. Codes are 64-bit
+    hashes: two different windows with one code, each met once, would be taken for one that recurs.
 
     Null or blank text: no words. Repeated rows repeat each other's windows. Empty table: no rows.
     """
     spark = docs.sparkSession
     scratch = Scratch(spark)
     names = docs.columns if carry is None else carry
-    here = docs.select("doc_id", "text", F.monotonically_increasing_id().alias("row"), *([F.struct(*[F.col(f"`{c}`") for c in names]).alias("doc")] if names else []))
-    base = scratch.keep(here)
-    chars = base.agg(F.sum(F.length("text"))).first()[0] or 0
+    chars = docs.agg(F.sum(F.length("text"))).first()[0] or 0
     shards = max(salt_partitions(spark), int(chars // shard) + 1)
-    of = F.pmod(F.xxhash64("row"), F.lit(shards)).cast("int")
+    here = docs.select("doc_id", "text", F.pmod(F.xxhash64(F.monotonically_increasing_id()), F.lit(shards)).cast("int").alias("s"), *([F.struct(*[F.col(f"`{c}`") for c in names]).alias("doc")] if names else []))
+    base = scratch.keep_dealt(here, "s")
 
     def seeds(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         cache = WordHash()
@@ -150,11 +219,11 @@ def remove_repeats(docs: DataFrame, carry: list[str] | None = None, shard: int =
                 one, n = _tally(w.span_seed, s.astype(np.int64))
                 yield pd.DataFrame({"g": _signed(w.span_seed[one]), "s": s[one], "n": n})
 
-    found = scratch.keep(base.select("text", of.alias("s")).mapInPandas(seeds, "g long, s int, n long"))
+    found = scratch.keep(base.select("text", "s").mapInPandas(seeds, "g long, s int, n long"))
     often = scratch.keep(found.groupBy("g").agg(F.sum("n").alias("m")).where("m > 1").select("g"))
     wanted = scratch.keep(found.join(often, "g").select("s", "g").distinct())
     scratch.drop(found, often)
-    text = base.select(of.alias("s"), "row", "text")
+    text = base.select("s", "text")
 
     def spans(key, left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
         w = Windows(left["text"], WordHash())
@@ -177,16 +246,25 @@ def remove_repeats(docs: DataFrame, carry: list[str] | None = None, shard: int =
         .unionAll(inner.select("s", "code").join(twice, "code").select("s", "code")).distinct()
     )
     scratch.drop(wanted, every, kinds, whole, mixed_g, inner, twice)
+    homes = known.groupBy("code").agg(F.min("s").alias("s"))
+
+    def passages(key, left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
+        w = Windows(left["text"], WordHash())
+        words = [x for ws in w.words for x in ws]
+        rows = [(_signed(codes), b" ".join(words[a:b])) for codes, a, b in pieces(w, right["code"].to_numpy().astype(np.int64).view(np.uint64))]
+        ids = (np.int64(key[0]) << 32) + np.arange(len(rows))
+        return pd.DataFrame({"p": ids, "codes": pd.Series([r[0] for r in rows], dtype=object), "words": pd.Series([r[1] for r in rows], dtype=object)})
+
+    held = scratch.keep(text.groupBy("s").cogroup(homes.groupBy("s")).applyInPandas(passages, "p long, codes array<long>, words binary"))
+    needs = known.join(held.select("p", F.explode("codes").alias("code")), "code").select("s", "p").distinct()
+    sent = needs.join(held.select("p", "words"), "p").select("s", "words")
 
-    full = base.withColumn("s", of)
     extra = [f"doc {base.schema['doc'].dataType.simpleString()}"] if names else []
 
     def locate(key, left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
-        w = Windows(left["text"], WordHash())
-        gone = covered(w, right["code"].to_numpy().astype(np.int64).view(np.uint64))
+        texts = [words_of(t) for t in left["text"]]
         out = []
-        for a, b, ws, text in zip(w.starts.tolist(), w.ends.tolist(), w.words, left["text"], strict=True):
-            off = gone[a:b]
+        for ws, off, text in zip(texts, Passages(right["words"].tolist()).marks(texts), left["text"], strict=True):
             if as_is and not off.any():
                 out.append((len(ws), 0, text))
                 continue
@@ -198,7 +276,7 @@ def remove_repeats(docs: DataFrame, carry: list[str] | None = None, shard: int =
             res["doc"] = left["doc"].to_numpy()
         return res[["doc_id", "n_words", "n_removed", "kept", *(["doc"] if names else [])]]
 
-    return full.groupBy("s").cogroup(known.groupBy("s")).applyInPandas(locate, ", ".join(["doc_id long", "n_words long", "n_removed long", "kept string", *extra]))
+    return base.groupBy("s").cogroup(sent.groupBy("s")).applyInPandas(locate, ", ".join(["doc_id long", "n_words long", "n_removed long", "kept string", *extra]))
 
 
 def without_repeats(docs: DataFrame, **options) -> DataFrame:
