@@ -14,13 +14,14 @@ from .vectors import matrix, usable, usual_length
 
 #: Cosine that links, cosine below which no neighbour is worth a place, first and last length of neighbour lists.
 LINK, FLOOR, FIRST, LAST = 0.9, 0.45, 12, 48
-#: Random orders that start the graph, neighbours taken in each, rounds at most, audited vectors and the recall asked of them.
-ORDERS, REACH, ROUNDS, AUDITED, ASKED = 10, 8, 6, 256, 0.97
+#: Random orders that start the graph, neighbours taken in each, rounds at most, audited vectors, the recall asked of them and the least that is given out.
+ORDERS, REACH, ROUNDS, AUDITED, ASKED, LEAST = 10, 8, 6, 256, 0.97, 0.9
 #: Members of a component that one task compares with as many others.
 BLOCK = 512
 
 
 def _unit_rows(x: np.ndarray) -> np.ndarray:
+    x = x / np.abs(x).max(1, keepdims=True)  # so that squares of very small or large components stay numbers
     return x / np.sqrt((x * x).sum(1, keepdims=True))
 
 
@@ -34,7 +35,7 @@ def start(nodes: DataFrame, length: int, orders: int, seed: int) -> DataFrame:
             for t in range(orders):
                 yield pd.DataFrame({"t": t, "c": value[:, t], "u": b["u"], "x": b["x"]})
 
-    dealt = nodes.select("u", "x").mapInPandas(place, "t int, c long, u long, x array<float>")
+    dealt = nodes.select("u", "x").mapInPandas(place, "t int, c long, u long, x array<double>")
     lined = dealt.repartitionByRange("t", "c", F.xxhash64("u")).sortWithinPartitions("t", "c", "u")
 
     def adjacent(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -187,13 +188,14 @@ def audit(nodes: DataFrame, counts: DataFrame) -> float:
 
 
 def link_vectors(vectors: DataFrame, orders: int = ORDERS) -> DataFrame:
-    """(vec_id, n_links, component_id, kept) for each row of vec_id, embedding.
+    """(vec_id, n_links, component_id, kept, audited_recall) for each row of vec_id, embedding.
 
     Equal vectors form one node with a count. A neighbour graph over the nodes starts from random orders and is
     refined by neighbours of neighbours until few lists change; lists that are full of links are lengthened up to
     LAST, and components whose members' lists are still full are compared with each other (`bridges`).
     Edges at LINK or more give the components, inside which every link is counted exactly. A fixed number of
-    vectors is audited by brute force, and the graph gets more orders while their recall falls short.
+    vectors is audited by brute force, and the graph gets more orders while their recall falls short of ASKED; the last
+    figure is a column of the result, and below LEAST there is no result but an error. Cosines are of doubles.
 
     Vectors that are null, zero, not finite or of an unusual length link with nothing: n_links 0, their own
     component. Repeated rows are vectors of their own that link. Empty table: no rows.
@@ -201,7 +203,7 @@ def link_vectors(vectors: DataFrame, orders: int = ORDERS) -> DataFrame:
     scratch = Scratch(vectors.sparkSession)
     length = usual_length(vectors)
     good = usable(F.col("embedding")) & (F.size("embedding") == length)
-    base = scratch.keep(vectors.select("vec_id", F.when(good, F.col("embedding").cast("array<float>")).alias("x"), F.monotonically_increasing_id().alias("row")))
+    base = scratch.keep(vectors.select("vec_id", F.when(good, F.col("embedding").cast("array<double>")).alias("x"), F.monotonically_increasing_id().alias("row")))
     nodes = scratch.keep(base.where("x IS NOT NULL").groupBy("x").agg(F.min("row").alias("u"), F.count("*").alias("n"), F.min("vec_id").alias("low")))
     graph, turn = None, 0
     for attempt in range(4):
@@ -227,12 +229,15 @@ def link_vectors(vectors: DataFrame, orders: int = ORDERS) -> DataFrame:
         if more is not None and not more.isEmpty():
             roots = scratch.keep(components(scratch, links.unionAll(more)))
         counts = scratch.keep(linked(scratch, nodes.join(roots, F.col("u") == F.col("node")).select("root", "u", "n", "x")))
-        if audit(nodes, counts.withColumn("links", F.col("links"))) >= ASKED:
+        recall = audit(nodes, counts)
+        if recall >= ASKED:
             break
+    if recall < LEAST:
+        raise RuntimeError(f"the neighbour graph has {recall:.3f} of the audited links; more orders or longer lists are needed")
     of = nodes.select("u", "n", "low", "x").join(roots, F.col("u") == F.col("node"), "left").join(counts, "u", "left")
     of = scratch.keep(of.select("x", F.coalesce("root", "u").alias("root"), (F.coalesce("links", F.lit(0)) + F.col("n") - 1).alias("links"), "low"))
     lows = scratch.keep(of.groupBy("root").agg(F.min("low").alias("component_id")))
     of = of.join(lows, "root").select(F.col("x").alias("__x"), "links", "component_id")
     out = base.join(of, F.col("x") == F.col("__x"), "left")
     comp = F.coalesce("component_id", "vec_id")
-    return out.select("vec_id", F.coalesce("links", F.lit(0)).cast("long").alias("n_links"), comp.alias("component_id"), (F.col("vec_id") == comp).alias("kept"))
+    return out.select("vec_id", F.coalesce("links", F.lit(0)).cast("long").alias("n_links"), comp.alias("component_id"), (F.col("vec_id") == comp).alias("kept"), F.lit(recall).alias("audited_recall"))
