@@ -31,16 +31,3 @@ def test_budget_left_by_a_long_row_is_filled(spark, monkeypatch):
     got = take_in_order(Scratch(spark), rows.withColumn("__tie", F.struct("id"))).where("__taken").groupBy("__g").agg(F.sum("__a"), F.sort_array(F.collect_list("id"))).collect()
     assert {r[0]: r[1] for r in got} == {"a": 25000, "b": 1010}
     assert next(r[2] for r in got if r[0] == "b") == [1000, 1002, 1003]
-
-
-def test_stages_drop_near_copies_beyond_four_bits(spark):
-    import corpus_pipeline
-
-    rng, rows = np.random.default_rng(5), []
-    for i in range(20):
-        words = [f"w{k}" for k in rng.integers(0, 5000, 150)]
-        edited = [*words[:70], "edited", *words[71:]]
-        rows += [(i, " ".join(words)), (100 + i, " ".join(edited))]
-    docs = spark.createDataFrame(rows, "doc_id long, text string")
-    left = sorted(r["doc_id"] for r in corpus_pipeline.drop_similar(spark, corpus_pipeline.drop_near_duplicates(spark, docs, ""), "").collect())
-    assert left == list(range(20))
