@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -26,7 +25,7 @@ def events(spark: SparkSession, sf_dir: str) -> DataFrame:
 def drain(stream: DataFrame, mode: str) -> DataFrame:
     """Run a streaming query over all that is there. Results go to the shared folder; complete results of the last batch win."""
     spark = stream.sparkSession
-    base = f"{(spark.sparkContext.getConf().get('spark.checkpoint.dir') or tempfile.mkdtemp(prefix='motifs-')).rstrip('/')}/{uuid.uuid4().hex}"
+    base = f"{workspace.shared_folder(spark).rstrip('/')}/{uuid.uuid4().hex}"
 
     def put(df: DataFrame, batch: int) -> None:
         df.write.mode("overwrite").parquet(f"{base}/out" if mode == "complete" else f"{base}/out/batch={batch}")
