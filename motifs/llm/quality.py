@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -12,12 +13,14 @@ from pyspark.sql import functions as F
 from .common import Scratch, WordHash, mixed, unit, words_of
 from .ranking import take_in_order
 
-#: Buckets of each model; most labelled texts that teach the target model and the calibration.
+#: Buckets of each model; most labelled texts that teach the target model and say how many are good.
 DIMS, LABELLED = 1 << 14, 12_000
+#: N-grams of the stretch that a weight is for, and least n-grams that a text is taken to have.
+PASSAGE, SHORTEST = 200, 20
 
 
 def counts(text: str | None, cache: WordHash) -> np.ndarray:
-    """Counts of a whole text's n-grams by bucket: byte 3-grams, words, word pairs, and words that repeat the last one."""
+    """Counts of a whole text's n-grams by bucket: byte 3-grams, words, word pairs; pairs of one word twice are one kind of pair with a bucket of its own."""
     out = np.zeros(DIMS, np.int64)
     if not text:
         return out
@@ -69,31 +72,30 @@ def _total(texts: DataFrame) -> np.ndarray:
     return out
 
 
-def calibrate(s: np.ndarray, y: np.ndarray) -> tuple[float, float]:
-    """Slope and intercept of a logistic fit of label on score (Newton steps, slightly shrunk)."""
-    if len(set(y)) < 2:
-        return 1.0, 0.0
-    mu, sd = s.mean(), max(s.std(), 1e-9)
-    x, w = np.stack([(s - mu) / sd, np.ones(len(s))], 1), np.zeros(2)
-    for _ in range(50):
-        p = 1 / (1 + np.exp(-np.clip(x @ w, -30, 30)))
-        hess = x.T @ (x * (p * (1 - p))[:, None]) + np.diag([1e-2, 1e-4])
-        w = w + np.linalg.solve(hess, x.T @ (y - p) - np.array([1e-2, 0]) * w)
-    return float(w[0] / sd), float(w[1] - w[0] * mu / sd)
+def cut_between(s: np.ndarray, y: np.ndarray) -> float:
+    """The weight that tells most labelled rows apart: good ones at or above it, bad ones below, half way between two rows."""
+    order = np.argsort(s, kind="stable")
+    s, y = s[order], y[order]
+    wrong = np.append(0, np.cumsum(y)) + (len(y) - y.sum() - np.append(0, np.cumsum(1 - y)))
+    wrong[1:-1][s[1:] == s[:-1]] = len(y) + 1
+    i = int(wrong.argmin())
+    return float(s[0] - 1 if i == 0 else s[-1] + 1 if i == len(s) else (s[i - 1] + s[i]) / 2)
 
 
 def resample(docs: DataFrame, labels: DataFrame, carry: list[str] | None = None, keep: float | None = None, seed: int = 23) -> DataFrame:
-    """Weigh every document by how much likelier good text makes it than raw text and keep k by Gumbel top-k.
+    """Weigh every document by how much likelier the model of good text makes it than the model of raw text, and keep k by Gumbel top-k.
 
     docs: doc_id, text and others (`carry` names those handed through as struct `doc`; default all). labels:
     doc_id, quality (a document with several labels counts as bad if one says so). The target model comes from
-    at most LABELLED labelled texts, chosen by hash; the raw model from all texts. The log ratio per n-gram is
-    turned into log odds of being good by a logistic fit on the same labelled rows; with Gumbel noise from a hash
-    of the id, the k largest sums are a sample without replacement in proportion to the weights.
-    k: `keep` times the rows, else the number of documents that the odds say are good.
-
-    Returns doc, doc_id, log_weight, gumbel_key, selected. Null or blank text: no evidence, the log odds of a
-    ratio of zero. Equal keys are taken by id. Without labels of both kinds nothing is known and all is kept.
+    at most LABELLED labelled texts, chosen by hash; the raw model from all texts. A document's log weight is
+    log p_target - log p_raw over all its n-grams, for a stretch of PASSAGE of them, so that texts of any length
+    compare (long texts hold more n-grams that no labelled text has; a plain sum would take them for bad); with Gumbel noise from a hash of id and
+    text the k largest sums are a sample without replacement in proportion to the weights.
+    k: `keep` times the rows, else the number of documents on the good side of the weight that tells most labelled
+    rows apart; labels say how many, the weights which.
+
+    Returns doc, doc_id, log_weight, gumbel_key, selected. Null or blank text: no evidence, log weight 0. Equal keys are
+    taken by id. Rows without an id draw noise of their own. Without labels of both kinds nothing is known and all is kept.
     """
     scratch = Scratch(docs.sparkSession)
     names = docs.columns if carry is None else carry
@@ -105,30 +107,32 @@ def resample(docs: DataFrame, labels: DataFrame, carry: list[str] | None = None,
     raw, target = _total(docs), _total(seen.where("__q = 1"))
     ratio = docs.sparkSession.sparkContext.broadcast(log_ratio(target, raw).astype(np.float32))
 
-    def mean_ratio(text: str | None, cache: WordHash) -> float:
+    def weight(text: str | None, cache: WordHash) -> float:
         c = counts(text, cache)
-        return float(c @ ratio.value) / max(int(c.sum()), 20)
+        return PASSAGE * float(c @ ratio.value) / max(int(c.sum()), SHORTEST)
 
-    fitted = _batched(seen, lambda b, cache: pd.DataFrame({"s": [mean_ratio(t, cache) for t in b["text"]], "y": b["__q"]}), "s double, y double").toPandas().sort_values(["s", "y"])
-    sure = len(set(fitted["y"])) > 1
-    slope, base = calibrate(fitted["s"].to_numpy(), (fitted["y"] > 0).to_numpy().astype(float)) if sure else (0.0, 20.0)
+    fitted = _batched(seen, lambda b, cache: pd.DataFrame({"s": [weight(t, cache) for t in b["text"]], "y": b["__q"]}), "s double, y double").toPandas().sort_values(["s", "y"])
+    sure = len(set(fitted["y"] > 0)) > 1
+    cut = cut_between(fitted["s"].to_numpy(), (fitted["y"].to_numpy() > 0).astype(np.int64)) if sure else 0.0
 
     @F.pandas_udf("double")
-    def mean_ratios(parts: Iterator[pd.Series]) -> Iterator[pd.Series]:
+    def weights(parts: Iterator[pd.Series]) -> Iterator[pd.Series]:
         cache = WordHash()
         for texts in parts:
-            yield pd.Series([mean_ratio(t, cache) for t in texts], dtype=float)
+            yield pd.Series([weight(t, cache) for t in texts], dtype=float)
 
-    rows = docs.select("doc_id", mean_ratios("text").alias("s"), *([F.struct(*[F.col(f"`{c}`") for c in names]).alias("doc")] if names else []))
-    odds = F.greatest(F.lit(-30.0), F.least(F.lit(30.0), F.col("s") * F.lit(slope) + F.lit(base)))
-    rows = rows.withColumn("log_weight", odds).withColumn("gumbel_key", F.col("log_weight") - F.log(-F.log(unit("doc_id", seed=seed))))
-    rows = scratch.keep(rows.drop("s"))
+    rows = docs.select(
+        "doc_id", F.monotonically_increasing_id().alias("__row"), F.xxhash64("text").alias("__h"), weights("text").alias("log_weight"),
+        *([F.struct(*[F.col(f"`{c}`") for c in names]).alias("doc")] if names else []),
+    )
+    u = unit("doc_id", "__h", F.when(F.col("doc_id").isNull(), F.col("__row")), seed=seed)
+    rows = scratch.keep(rows.withColumn("gumbel_key", F.col("log_weight") - F.log(-F.log(u))))
     scratch.drop(seen)
-    n, good = rows.agg(F.count("*"), F.sum(1 / (1 + F.exp(-F.col("log_weight"))))).first()
-    k = round(keep * n) if keep is not None else round(good or 0)
+    n, good = rows.agg(F.count("*"), F.sum((F.col("log_weight") >= cut).cast("long"))).first()
+    k = round(keep * n) if keep is not None else good if sure else n
     columns = [c for c in ("doc", "doc_id", "log_weight", "gumbel_key") if c in rows.columns]
     ranked = rows.select(
-        *columns, F.lit("all").alias("__g"), (1 / (1 + F.exp(F.col("gumbel_key") / 8))).alias("__z"), F.col("doc_id").alias("__tie"),
-        F.lit(1).cast("long").alias("__a"), F.lit(k if sure or keep is not None else n).cast("long").alias("__b"), F.lit(n).cast("long").alias("__n"),
+        *columns, F.lit("all").alias("__g"), (0.5 - F.atan((F.col("gumbel_key") - cut) / 50) / math.pi).alias("__z"), F.struct("doc_id", "__row").alias("__tie"),
+        F.lit(1).cast("long").alias("__a"), F.lit(k or 0).cast("long").alias("__b"), F.lit(n).cast("long").alias("__n"),
     )
     return take_in_order(scratch, ranked).select(*columns, F.col("__taken").alias("selected"))
