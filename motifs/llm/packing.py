@@ -12,13 +12,13 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import Scratch
+from .common import Scratch, settle
 from .wordpieces import WordIds
 
 #: Tokens of a sequence, id that ends a document, longest remainder kept in one piece, grid of longer pieces.
 LENGTH, END, WHOLE, GRID = 4096, 2, 256, 64
 #: Pieces that one shard of the ranking holds on average, and fewest shards; bytes of text encoded at a time.
-PER_SHARD, SHARDS, SLICE = 20_000, 256, 1 << 23
+PER_SHARD, SHARDS, SLICE = 20_000, 256, 1 << 21
 
 
 def _in_slices(batch: pa.RecordBatch, column: str, most: int) -> Iterator[pa.RecordBatch]:
@@ -182,6 +182,8 @@ def pack(docs: DataFrame, tokenizer: str, carry: list[str] | None = None, with_i
                     [b[c].take(at) for c in ("doc_id", "row")] + columns + ([b["doc"].take(at)] if names else []),
                     ["doc_id", "row", "start", "length", "ids_crc32", "doc_tokens", *(["ids"] if with_ids else []), *(["doc"] if names else [])],
                 )
+            del b, ids, rows, at, columns
+            settle()
 
     schema = ", ".join(["doc_id long, row long, start long, length long, ids_crc32 long, doc_tokens long", *extra])
     cutting = scratch.keep(here.mapInArrow(pieces, schema))

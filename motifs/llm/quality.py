@@ -10,7 +10,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, WordHash, mixed, unit, words_of
+from .common import Scratch, WordHash, mixed, settle, unit, words_of
 from .ranking import take_in_order
 
 #: Buckets of each model; most labelled texts that teach the target model and say how many are good.
@@ -52,6 +52,8 @@ def _batched(df: DataFrame, fn, schema: str) -> DataFrame:
         cache = WordHash()
         for b in batches:
             yield fn(b, cache)
+        cache.clear()
+        settle()
 
     return df.mapInPandas(run, schema)
 
@@ -63,6 +65,8 @@ def _total(texts: DataFrame) -> np.ndarray:
         for b in batches:
             for t in b["text"]:
                 total += counts(t, cache)
+        cache.clear()
+        settle()
         at = np.flatnonzero(total)
         yield pd.DataFrame({"k": at, "n": total[at]})
 
@@ -120,6 +124,8 @@ def resample(docs: DataFrame, labels: DataFrame, carry: list[str] | None = None,
         cache = WordHash()
         for texts in parts:
             yield pd.Series([weight(t, cache) for t in texts], dtype=float)
+        cache.clear()
+        settle()
 
     rows = docs.select(
         "doc_id", F.monotonically_increasing_id().alias("__row"), F.xxhash64("text").alias("__h"), weights("text").alias("log_weight"),

@@ -11,7 +11,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, components, words_of
+from .common import Scratch, components, settle, words_of
 
 #: Words of a shingle, hash seed, differing bits that still link, most fingerprints one task compares with themselves.
 SHINGLE, SEED, NEAR, BLOCK = 4, 42, 4, 8192
@@ -42,7 +42,9 @@ def fingerprint(text: str | None) -> int:
 
 def _fingerprints(texts: pd.Series) -> pd.Series:
     """Fingerprints as signed numbers; only texts go to Python, all else stays in the JVM."""
-    return pd.Series(np.array([fingerprint(t) for t in texts], np.uint64).view(np.int64))
+    out = pd.Series(np.array([fingerprint(t) for t in texts], np.uint64).view(np.int64))
+    settle()
+    return out
 
 
 def gray_rank(x: np.ndarray) -> np.ndarray:
@@ -149,6 +151,7 @@ def _link_groups(near: int):
             some = np.append(same, False) | np.append(False, same)  # a print alone with its key has no pair there
             u, v = local_links(f[some].view(np.uint64), f[some], near, k[some])
             yield pd.DataFrame({"a": u, "b": v})
+        settle()
 
     return run
 

@@ -11,7 +11,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, WordHash, by_size, mixed, salt_partitions, words_of
+from .common import Scratch, WordHash, by_size, mixed, salt_partitions, settle, words_of
 
 #: Words of a window, words of the seed by which windows are found, characters of text in one shard.
 WINDOW, SEED, SHARD = 35, 8, 2_000_000
@@ -218,6 +218,8 @@ def remove_repeats(docs: DataFrame, carry: list[str] | None = None, shard: int =
                 s = part["s"].to_numpy()[docs_of] if len(docs_of) else np.zeros(0, np.int32)
                 one, n = _tally(w.span_seed, s.astype(np.int64))
                 yield pd.DataFrame({"g": _signed(w.span_seed[one]), "s": s[one], "n": n})
+                del w, docs_of, s, one, n
+            settle()
 
     found = scratch.keep(base.select("text", "s").mapInPandas(seeds, "g long, s int, n long"))
     often = scratch.keep(found.groupBy("g").agg(F.sum("n").alias("m")).where("m > 1").select("g"))
@@ -226,6 +228,7 @@ def remove_repeats(docs: DataFrame, carry: list[str] | None = None, shard: int =
     text = base.select("s", "text")
 
     def spans(key, left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
+        settle()
         w = Windows(left["text"], WordHash())
         use = np.flatnonzero(np.isin(_signed(w.span_seed), right["g"].to_numpy()))
         one, n = _tally(w.span_code[use], w.span_seed[use])
@@ -249,6 +252,7 @@ def remove_repeats(docs: DataFrame, carry: list[str] | None = None, shard: int =
     homes = known.groupBy("code").agg(F.min("s").alias("s"))
 
     def passages(key, left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
+        settle()
         w = Windows(left["text"], WordHash())
         words = [x for ws in w.words for x in ws]
         rows = [(_signed(codes), b" ".join(words[a:b])) for codes, a, b in pieces(w, right["code"].to_numpy().astype(np.int64).view(np.uint64))]
@@ -262,6 +266,7 @@ def remove_repeats(docs: DataFrame, carry: list[str] | None = None, shard: int =
     extra = [f"doc {base.schema['doc'].dataType.simpleString()}"] if names else []
 
     def locate(key, left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
+        settle()
         texts = [words_of(t) for t in left["text"]]
         out = []
         for ws, off, text in zip(texts, Passages(right["words"].tolist()).marks(texts), left["text"], strict=True):
