@@ -67,13 +67,13 @@ CHAINS = {
 }
 
 
-def edge_reports(name: str, theta: str, m: int, duck: bool) -> str:
-    """WITH list for the filter round on single edges, partitions by graph_id modulo m, winners only."""
+def edge_reports(name: str, theta: str, m: int, duck: bool, shapes: str = EDGES) -> str:
+    """WITH list for the filter round on single edges (or other `shapes`), partitions by graph_id modulo m, winners only."""
     return f"""{base(name, duck)},
       ids AS (SELECT DISTINCT graph_id, graph_id % {m} AS pid FROM vs),
       sizes AS (SELECT pid, count(*) AS n_i, greatest(1, ceil(CAST('{theta}' AS DECIMAL(12,6)) * count(*))) AS local_min,
                 greatest(0, ceil(CAST('{theta}' AS DECIMAL(12,6)) * count(*)) - 1) AS cap FROM ids GROUP BY pid),
-      pat AS (SELECT DISTINCT graph_id, text FROM ({EDGES}) q),
+      pat AS (SELECT DISTINCT graph_id, n_edges, text FROM ({shapes}) q),
       local_counts AS (SELECT pat.text, ids.pid, count(*) AS f_i FROM pat JOIN ids ON pat.graph_id = ids.graph_id GROUP BY pat.text, ids.pid),
       reports AS (SELECT text, local_counts.pid AS pid, f_i, cap FROM local_counts JOIN sizes ON local_counts.pid = sizes.pid WHERE f_i >= local_min),
       total AS (SELECT sum(cap) AS c, greatest(1, ceil(CAST('{theta}' AS DECIMAL(12,6)) * sum(n_i))) AS k FROM sizes),

@@ -28,11 +28,8 @@ CATALOGUE: dict[str, str | tuple[str, str]] = {
     "support_rollup": "SELECT l_returnflag, l_linestatus, CAST(count(DISTINCT l_orderkey) AS BIGINT) AS graphs, CAST(grouping(l_returnflag) + grouping(l_linestatus) AS BIGINT) AS level FROM {lineitem} GROUP BY ROLLUP (l_returnflag, l_linestatus)",
     "support_cube": "SELECT l_returnflag, l_linestatus, CAST(count(DISTINCT l_orderkey) AS BIGINT) AS graphs FROM {lineitem} GROUP BY CUBE (l_returnflag, l_linestatus)",
     "support_sets": "SELECT o_orderstatus, o_orderpriority, CAST(count(*) AS BIGINT) AS n FROM {orders} GROUP BY GROUPING SETS ((o_orderstatus), (o_orderpriority), ())",
-    "pivot_support": "SELECT o_orderpriority, CAST(count(DISTINCT CASE WHEN o_orderstatus = 'F' THEN o_orderkey END) AS BIGINT) AS f, CAST(count(DISTINCT CASE WHEN o_orderstatus = 'O' THEN o_orderkey END) AS BIGINT) AS o, CAST(count(DISTINCT CASE WHEN o_orderstatus = 'P' THEN o_orderkey END) AS BIGINT) AS p FROM {orders} GROUP BY o_orderpriority",
     "graph_stats": "SELECT round(stddev_samp(n), 6) AS sd, round(corr(n, f), 6) AS corr, round(avg(n), 6) AS mean FROM (SELECT CAST(count(*) AS DOUBLE) AS n, CAST(count(DISTINCT l_returnflag) AS DOUBLE) AS f FROM {lineitem} GROUP BY l_orderkey) q",
     "filtered_aggregate": "SELECT user_id, CAST(count(*) FILTER (WHERE event_type = 'error') AS BIGINT) AS errors, CAST(count(*) AS BIGINT) AS n, bool_or(event_type = 'purchase') AS bought FROM {events} GROUP BY user_id",
-    "bound_quantiles": ("SELECT percentile(n, 0.5) AS med, percentile(n, 0.9) AS p90 FROM (SELECT count(*) AS n FROM {lineitem} GROUP BY l_orderkey) q", "SELECT quantile_cont(n, 0.5) AS med, quantile_cont(n, 0.9) AS p90 FROM (SELECT count(*) AS n FROM {lineitem} GROUP BY l_orderkey) q"),
-    "reporters_bitmap": "SELECT event_type, CAST(bit_or(CAST(1 << CAST(user_id % 30 AS INT) AS BIGINT)) AS BIGINT) AS pids FROM {events} GROUP BY event_type",
     "labels_list": ("SELECT user_id, array_join(array_sort(collect_set(event_type)), ',') AS kinds FROM {events} GROUP BY user_id", "SELECT user_id, array_to_string(list_sort(list(DISTINCT event_type)), ',') AS kinds FROM {events} GROUP BY user_id"),
     "latest_by": ("SELECT user_id, max_by(event_id, struct(ts, event_id)) AS last_event FROM {events} GROUP BY user_id", "SELECT user_id, max_by(event_id, (ts, event_id)) AS last_event FROM {events} GROUP BY user_id"),
     "having_hubs": "SELECT l_suppkey, CAST(count(DISTINCT l_orderkey) AS BIGINT) AS graphs FROM {lineitem} GROUP BY l_suppkey HAVING count(DISTINCT l_orderkey) > 500",
@@ -45,15 +42,12 @@ CATALOGUE: dict[str, str | tuple[str, str]] = {
     "first_last_turn": "SELECT DISTINCT conv_id, first_value(role) OVER w AS first_role, last_value(role) OVER w AS last_role, nth_value(role, 2) OVER w AS second_role FROM {conversations} WINDOW w AS (PARTITION BY conv_id ORDER BY turn ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)",
     "share_of_total": "SELECT o_orderstatus, round(CAST(count(*) AS DOUBLE) / sum(count(*)) OVER (), 6) AS share FROM {orders} GROUP BY o_orderstatus",
     # sorts, limits
-    "topk_patterns": "SELECT l_suppkey, CAST(count(*) AS BIGINT) AS n FROM {lineitem} GROUP BY l_suppkey ORDER BY n DESC, l_suppkey LIMIT 10",
     "topk_per_size": "SELECT c_nationkey, c_custkey FROM (SELECT c_nationkey, c_custkey, row_number() OVER (PARTITION BY c_nationkey ORDER BY c_acctbal DESC, c_custkey) AS r FROM {customer}) q WHERE r <= 3",
     "bottom_sizes": "SELECT p_partkey FROM {part} ORDER BY nullif(p_size, 1) ASC NULLS FIRST, p_partkey LIMIT 20",
     "offset_page": "SELECT o_orderkey FROM {orders} ORDER BY o_totalprice DESC, o_orderkey LIMIT 10 OFFSET 20",
     "sample_graphs": "SELECT o_orderkey FROM {orders} WHERE (o_orderkey * 7919) % 100 < 10",
     # sets
-    "winners_union": "SELECT l_partkey FROM {lineitem} WHERE l_orderkey % 2 = 0 UNION SELECT l_partkey FROM {lineitem} WHERE l_orderkey % 2 = 1",
     "winners_all": "SELECT p_type FROM {part} WHERE p_size < 5 UNION ALL SELECT p_type FROM {part} WHERE p_size > 45",
-    "common_patterns": "SELECT l_partkey FROM {lineitem} WHERE l_returnflag = 'R' INTERSECT SELECT l_partkey FROM {lineitem} WHERE l_returnflag = 'A'",
     "only_left": "SELECT l_suppkey, l_returnflag FROM {lineitem} EXCEPT SELECT l_suppkey, 'R' FROM {lineitem}",
     "intersect_all": "SELECT l_suppkey FROM {lineitem} WHERE l_returnflag = 'R' INTERSECT ALL SELECT l_suppkey FROM {lineitem} WHERE l_returnflag = 'A'",
     "except_all": "SELECT l_suppkey FROM {lineitem} EXCEPT ALL SELECT s_suppkey FROM {supplier}",

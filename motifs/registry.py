@@ -11,11 +11,11 @@ from pyspark.sql import functions as F
 from .baselines.levelwise import levelwise
 from .baselines.serial_split import serial_split
 from .baselines.single_node import brute, single_node
-from .operators import relational
+from .operators import relational, reports
 from .plans import catalogue, workloads
 from .plans.miner import mine
 from .sources import collections, workspace
-from .streaming import streams
+from .streaming import late, streams
 
 SQL_COLLECTIONS = ("order", "session", "word", "tag", "chat")
 THETA, PARTS, EDGES = "0.1", 10, 3
@@ -82,6 +82,22 @@ def _add_whole_words(add: Callable) -> None:
         add(f"{what}_{c}", _sql_query(relational.filters(c, what, THETA, PARTS, False)))
 
 
+#: What a page's tags and a vector's neighbours are in DuckDB.
+DOM_ROWS = "SELECT page_id, CAST(generate_subscripts(tags, 1) - 1 AS INT) AS vertex, unnest(tags) AS label FROM (SELECT page_id, regexp_extract_all(lower(html), '<([a-z][a-z0-9]*)', 1) AS tags FROM pages) q"
+NEIGHBOURS = """WITH e AS (SELECT vec_id, CAST(embedding AS DOUBLE[]) AS x FROM embeddings),
+      c AS (SELECT a.vec_id AS u, b.vec_id AS v, round(list_cosine_similarity(a.x, b.x), 6) AS cosine FROM e a JOIN e b ON a.vec_id <> b.vec_id)
+      SELECT u, v, r FROM (SELECT u, v, CAST(row_number() OVER (PARTITION BY u ORDER BY cosine DESC, v) AS INT) AS r FROM c) q WHERE r <= 6"""
+
+
+def _add_reports(add: Callable) -> None:
+    """Queries over the reports of the filter round on the order collection, and rows of the nested collections."""
+    for what in reports.QUERIES:
+        add(what, _sql_query(reports.spark_sql("order", what, THETA)), reports.duck_sql("order", what, THETA))
+    add("union_by_name", partial(reports.union_by_name, name="order", theta=THETA), reports.union_by_name_sql("order", THETA))
+    add("dom_rows", lambda spark, sf_dir: collections.dom_rows(workspace.table(spark, sf_dir, "pages").select("page_id", "html")).drop("parent"), DOM_ROWS)
+    add("neighbours_topk", lambda spark, sf_dir: collections.neighbours_topk(spark, sf_dir).drop("cosine"), NEIGHBOURS)
+
+
 def _all() -> tuple[dict[str, Query], dict[str, str]]:
     queries: dict[str, Query] = {}
     sql: dict[str, str] = {}
@@ -136,7 +152,8 @@ def _all() -> tuple[dict[str, Query], dict[str, str]]:
     for name, text in catalogue.CATALOGUE.items():
         spark_text, duck_text = text if isinstance(text, tuple) else (text, text)
         add(name, _sql_query(spark_text), workspace.both(duck_text))
-    for part in (workloads, streams):
+    _add_reports(add)
+    for part in (workloads, streams, late):
         for name, query in part.queries().items():
             add(name, query, part.oracle_sql().get(name))
     return queries, sql

@@ -143,22 +143,42 @@ def _dom(spark: SparkSession, sf_dir: str) -> DataFrame:
     return table(spark, sf_dir, "pages").select("page_id", "html").mapInPandas(parse, _NESTED)
 
 
-def _near(spark: SparkSession, sf_dir: str, k: int = 6, block: int = 512) -> DataFrame:
-    """Each vector with its k nearest by cosine. Blocks of rows meet pairwise; k rows per vector and block leave a task."""
-    rows = table(spark, sf_dir, "embeddings").select("vec_id", "embedding", "label")
+@F.udtf(returnType="vertex int, label string, parent int")
+class DomRows:
+    """Table function (html): one row per element in document order, with the element it stands in (null: none)."""
+
+    def eval(self, html: str):
+        p = _Tags()
+        p.feed(html or "")
+        above = {int(e["b"]): int(e["a"]) for e in p.es}
+        for i, v in enumerate(p.vs):
+            yield i, v["label"], above.get(i)
+
+
+def dom_rows(pages: DataFrame) -> DataFrame:
+    """(page_id, vertex, label, parent) of pages (page_id, html)."""
+    spark = pages.sparkSession
+    spark.udtf.register("dom_rows", DomRows)
+    return spark.sql("SELECT page_id, d.vertex, d.label, d.parent FROM {pages}, LATERAL dom_rows(html) d", pages=pages)
+
+
+def _unit(column) -> np.ndarray:
+    m = np.array([np.asarray(v, float) for v in column])
+    return m / np.sqrt((m * m).sum(1, keepdims=True))
+
+
+def neighbours_topk(spark: SparkSession, sf_dir: str, k: int = 6, block: int = 512) -> DataFrame:
+    """(u, v, r, cosine): the k nearest of each vector by cosine. Blocks of rows meet pairwise; k rows per vector and block leave a task."""
+    rows = table(spark, sf_dir, "embeddings").select("vec_id", "embedding")
     blocks = rows.count() // block + 1
     dealt = rows.withColumn("b", F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).cast("int"))
-    left = dealt.withColumn("o", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))).select(F.col("b").alias("x"), F.col("o").alias("y"), "vec_id", "embedding", "label")
-    right = dealt.withColumn("o", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))).select(F.col("o").alias("x"), F.col("b").alias("y"), "vec_id", "embedding", "label")
-
-    def unit(column) -> np.ndarray:
-        m = np.array([np.asarray(v, float) for v in column])
-        return m / np.sqrt((m * m).sum(1, keepdims=True))
+    left = dealt.withColumn("o", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))).select(F.col("b").alias("x"), F.col("o").alias("y"), "vec_id", "embedding")
+    right = dealt.withColumn("o", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))).select(F.col("o").alias("x"), F.col("b").alias("y"), "vec_id", "embedding")
 
     def nearest(key, a: pd.DataFrame, b: pd.DataFrame) -> pd.DataFrame:
         if not len(a) or not len(b):
             return pd.DataFrame({"u": [], "v": [], "cosine": []})
-        s = np.round(unit(a["embedding"]) @ unit(b["embedding"]).T, 6)
+        s = np.round(_unit(a["embedding"]) @ _unit(b["embedding"]).T, 6)
         ia, ib = a["vec_id"].to_numpy(), b["vec_id"].to_numpy()
         s[ia[:, None] == ib[None, :]] = -2
         top = np.array([np.lexsort((ib, -r))[:k] for r in s])
@@ -167,12 +187,17 @@ def _near(spark: SparkSession, sf_dir: str, k: int = 6, block: int = 512) -> Dat
 
     pairs = left.groupBy("x", "y").cogroup(right.groupBy("x", "y")).applyInPandas(nearest, "u long, v long, cosine double")
     place = F.row_number().over(Window.partitionBy("u").orderBy(F.desc("cosine"), "v"))
-    top = pairs.withColumn("r", place).where(F.col("r") <= k)
-    full = top.join(rows.select(F.col("vec_id").alias("v"), "embedding", "label"), "v")
+    return pairs.withColumn("r", place).where(F.col("r") <= k).select("u", "v", "r", "cosine")
+
+
+def _near(spark: SparkSession, sf_dir: str, k: int = 6, block: int = 512) -> DataFrame:
+    """Each vector with its k nearest and the ties among them."""
+    rows = table(spark, sf_dir, "embeddings").select("vec_id", "embedding", "label")
+    full = neighbours_topk(spark, sf_dir, k, block).join(rows.select(F.col("vec_id").alias("v"), "embedding", "label"), "v")
 
     def build(key, b: pd.DataFrame) -> pd.DataFrame:
         b = b.sort_values("v")
-        cos, vs = np.round(unit(b["embedding"]) @ unit(b["embedding"]).T, 6), b["v"].tolist()
+        cos, vs = np.round(_unit(b["embedding"]) @ _unit(b["embedding"]).T, 6), b["v"].tolist()
         nodes = [{"vkey": "*", "label": "*"}, *({"vkey": str(v), "label": f"L{l % 3}"} for v, l in zip(vs, b["label"], strict=True))]
         ties = [{"a": "*", "b": str(v), "label": "h" if c >= 0.35 else "m" if c >= 0.3 else "w"} for v, c in zip(vs, b["cosine"], strict=True)]
         ties += [{"a": str(vs[i]), "b": str(vs[j]), "label": "k"} for i in range(len(vs)) for j in range(i) if cos[i, j] >= 0.2]
