@@ -18,6 +18,8 @@ LINK, FLOOR, FIRST, LAST = 0.9, 0.45, 12, 48
 ORDERS, REACH, ROUNDS, AUDITED, ASKED, LEAST = 10, 8, 6, 256, 0.97, 0.9
 #: Members of a component that one task compares with as many others.
 BLOCK = 512
+#: Blocks that a component of over SMALL members is dealt to at least, as far as each holds about SMALL.
+SPREAD, SMALL = 8, 128
 
 
 def _unit_rows(x: np.ndarray) -> np.ndarray:
@@ -96,9 +98,11 @@ def linked(scratch: Scratch, members: DataFrame) -> DataFrame:
     """(u, n): for (root, u, n, x) the vectors of the same root at LINK or nearer, copies counted, itself left out.
 
     Members of a root are dealt into blocks by hash, and each pair of blocks is one task: exact for a root of
-    any size, and only sums leave a task.
+    any size, and only sums leave a task. Components of middling size take several blocks too, so their pairs
+    spread over tasks; a row is copied at most SPREAD times or once per BLOCK members.
     """
-    size = scratch.keep(members.groupBy("root").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("nb")))
+    blocks = F.greatest(F.ceil(F.count("*") / BLOCK), F.least(F.lit(SPREAD), F.ceil(F.count("*") / SMALL)))
+    size = scratch.keep(members.groupBy("root").agg(blocks.cast("int").alias("nb")))
     dealt = members.join(size, "root").withColumn("b", F.pmod(F.xxhash64("u"), F.col("nb")).cast("int"))
     dealt = dealt.select("root", "u", "n", "x", "b", F.explode(F.sequence(F.lit(0), F.col("nb") - 1)).alias("o"))
     dealt = dealt.select("root", "u", "n", "x", "b", F.least("b", "o").alias("lo"), F.greatest("b", "o").alias("hi"))
