@@ -16,6 +16,8 @@ from .vectors import matrix, usable, usual_length
 SAMPLE, BITS, PART, K = 8000, 64, 8, 10
 #: Rows of an index shard, queries of a block, share of true neighbours the radius has to reach on the sample.
 SHARD, BLOCK, REACH = 2048, 512, 0.985
+#: Bits by which the radius grows for queries that found fewer neighbours than asked.
+STEP = 8
 
 
 def learn(x: np.ndarray, k: int = K, seed: int = 3) -> tuple[np.ndarray, np.ndarray, int]:
@@ -52,21 +54,32 @@ def codes(x: np.ndarray, mean: np.ndarray, projection: np.ndarray) -> np.ndarray
 
 
 class MultiIndex:
-    """One table per substring of the codes: rows ordered by the substring's value, with the start of each value."""
+    """One table per substring of the codes: rows ordered by the substring's value, with the start of each value.
+
+    `order` (substrings x rows) and `starts` (substrings x values + 1) are what is kept of an index; without them they are made.
+    """
 
     flips = [np.array([m for m in range(1 << PART) if m.bit_count() <= r]) for r in range(PART + 1)]
 
-    def __init__(self, code: np.ndarray):
-        self.code, self.tables = code, []
-        for part in code.astype("<u8").view(np.uint8).reshape(-1, BITS // PART).T:
-            order = np.argsort(part, kind="stable")
-            self.tables.append((order, np.searchsorted(part[order], np.arange((1 << PART) + 1))))
+    def __init__(self, code: np.ndarray, order: np.ndarray | None = None, starts: np.ndarray | None = None):
+        if order is None:
+            parts = code.astype("<u8").view(np.uint8).reshape(-1, BITS // PART).T
+            order = np.argsort(parts, axis=1, kind="stable").astype(np.int32)
+            starts = np.array([np.searchsorted(part[o], np.arange((1 << PART) + 1)) for part, o in zip(parts, order, strict=True)], np.int32)
+        self.code, self.order, self.starts = code, order, starts
 
     def within(self, code: np.uint64, radius: int) -> np.ndarray:
-        """Rows whose code differs in at most `radius` bits: at least one of the substrings differs in no more than radius // substrings."""
-        rows, each = np.zeros(len(self.code), bool), min(PART, radius // len(self.tables))
-        for j, (order, starts) in enumerate(self.tables):
-            values = ((int(code) >> (PART * j)) & ((1 << PART) - 1)) ^ self.flips[each]
+        """Rows whose code differs in at most `radius` bits.
+
+        With radius = substrings x each + rest, one of the first rest + 1 substrings differs in at most `each`
+        bits or one of the others in fewer, so the others are probed one bit less far.
+        """
+        rows, (each, rest) = np.zeros(len(self.code), bool), divmod(radius, len(self.order))
+        for j, (order, starts) in enumerate(zip(self.order, self.starts, strict=True)):
+            far = min(PART, each if j <= rest else each - 1)
+            if far < 0:
+                continue
+            values = ((int(code) >> (PART * j)) & ((1 << PART) - 1)) ^ self.flips[far]
             for a, b in zip(starts[values].tolist(), starts[values + 1].tolist(), strict=True):
                 if b > a:
                     rows[order[a:b]] = True
@@ -78,10 +91,11 @@ def search(vectors: DataFrame, queries: DataFrame, k: int = K, sample: int = SAM
     """(query_id, rank, vec_id, score): for each row of `queries` its k nearest rows of `vectors` found, by Euclidean distance.
 
     Both have vec_id and embedding. Codes are learned from at most `sample` vectors chosen by hash of id; every
-    row is indexed. The index is cut into shards of rows, the queries into blocks; each pair of shard and block
-    meets once. A query probes every substring table for all values within the pigeonhole distance, keeps the
-    codes within the radius, widens the radius where a shard would give fewer than k, and ranks what is left by
-    exact distance in double precision. Only k rows per query and shard leave a task.
+    row is indexed. The index is cut into shards of rows whose tables are built once and written; the queries are cut
+    into blocks, and each pair of shard and block meets once. A query probes every substring table for all values
+    within the pigeonhole distance, keeps the codes within the radius, and ranks them by exact distance in double
+    precision. Only k rows per query and shard leave a task. Queries that get fewer than k rows from all shards
+    together ask again, all shards, with a radius wider by STEP bits, in the end by every bit.
 
     A query's own id is no candidate. Ties: smaller vec_id. Vectors that are null, zero, not finite or of an
     unusual length take no part, as queries neither. Repeated rows each count. Empty tables: no rows.
@@ -102,48 +116,61 @@ def search(vectors: DataFrame, queries: DataFrame, k: int = K, sample: int = SAM
     if not got:
         return spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
     model = spark.sparkContext.broadcast((np.frombuffer(got[0]["m"]), np.frombuffer(got[0]["p"]).reshape(length, got[0]["w"]), got[0]["r"]))
-    n, m = rows.count(), asked.count()
-    shards, blocks = n // SHARD + 1, m // BLOCK + 1
-
-    def packed(ids: str, part: str):
-        def run(key, b: pd.DataFrame) -> pd.DataFrame:
-            b = b.sort_values(ids, kind="stable")
-            x = matrix(b["embedding"]).astype(np.float64)
-            out = {part: [key[0]], "ids": [b["vec_id"].to_numpy().astype(np.int64).tobytes()], "x": [x.tobytes()]}
-            return pd.DataFrame(out | ({"qs": [b["q"].to_numpy().astype(np.int64).tobytes()]} if ids == "q" else {}))
-
-        return run
-
-    index = rows.withColumn("shard", F.pmod(F.xxhash64("vec_id"), F.lit(shards)).cast("int")).groupBy("shard").applyInPandas(packed("vec_id", "shard"), "shard int, ids binary, x binary")
-    ask = asked.withColumn("block", F.pmod(F.xxhash64("q"), F.lit(blocks)).cast("int")).groupBy("block").applyInPandas(packed("q", "block"), "block int, ids binary, x binary, qs binary")
-    ask = ask.select(F.explode(F.sequence(F.lit(0), F.lit(shards - 1))).alias("shard"), F.col("ids").alias("q_ids"), F.col("x").alias("q_x"), "qs")
-    met = scratch.keep(index).join(scratch.keep(ask), "shard")
-
-    def probe(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        mean, projection, radius = model.value
-        for b in batches:
-            for pair in b.itertuples():
-                ids, x = np.frombuffer(pair.ids, np.int64), np.frombuffer(pair.x).reshape(-1, length)
-                q_ids, q_x, qs = np.frombuffer(pair.q_ids, np.int64), np.frombuffer(pair.q_x).reshape(-1, length), np.frombuffer(pair.qs, np.int64)
-                tables, out = MultiIndex(codes(x, mean, projection)), []
-                for i, (code, own) in enumerate(zip(codes(q_x, mean, projection), q_ids, strict=True)):
-                    r = radius
-                    while True:
-                        near = tables.within(code, r)
+    shards = rows.count() // SHARD + 1
+
+    def shard(key, b: pd.DataFrame) -> pd.DataFrame:
+        b = b.sort_values("vec_id", kind="stable")
+        x = matrix(b["embedding"])
+        made = MultiIndex(codes(x, *model.value[:2]))
+        ids = b["vec_id"].to_numpy().astype(np.int64)
+        return pd.DataFrame({"shard": [key[0]], "ids": [ids.tobytes()], "x": [x.tobytes()], "code": [made.code.tobytes()], "rows": [made.order.tobytes()], "starts": [made.starts.tobytes()]})
+
+    def block(key, b: pd.DataFrame) -> pd.DataFrame:
+        b = b.sort_values("q", kind="stable")
+        x = matrix(b["embedding"])
+        return pd.DataFrame({"q_ids": [b["vec_id"].to_numpy().astype(np.int64).tobytes()], "q_x": [x.tobytes()], "qs": [b["q"].to_numpy().astype(np.int64).tobytes()]})
+
+    dealt = rows.withColumn("shard", F.pmod(F.xxhash64("vec_id"), F.lit(shards)).cast("int"))
+    index = scratch.keep(dealt.groupBy("shard").applyInPandas(shard, "shard int, ids binary, x binary, code binary, rows binary, starts binary"))
+
+    def ask(some: DataFrame, radius: int) -> DataFrame:
+        """The k nearest that each of `some` queries finds within the radius, shard by shard."""
+        blocks = some.count() // BLOCK + 1
+        split = some.withColumn("block", F.pmod(F.xxhash64("q"), F.lit(blocks)).cast("int")).groupBy("block").applyInPandas(block, "q_ids binary, q_x binary, qs binary")
+        met = index.join(scratch.keep(split.select(F.explode(F.sequence(F.lit(0), F.lit(shards - 1))).alias("shard"), "*")), "shard")
+
+        def probe(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+            mean, projection, _ = model.value
+            for b in batches:
+                for pair in b.itertuples():
+                    ids, x = np.frombuffer(pair.ids, np.int64), np.frombuffer(pair.x).reshape(-1, length)
+                    q_ids, q_x, qs = np.frombuffer(pair.q_ids, np.int64), np.frombuffer(pair.q_x).reshape(-1, length), np.frombuffer(pair.qs, np.int64)
+                    tables = MultiIndex(np.frombuffer(pair.code, np.uint64), np.frombuffer(pair.rows, np.int32).reshape(-1, len(ids)), np.frombuffer(pair.starts, np.int32).reshape(-1, (1 << PART) + 1))
+                    out = []
+                    for i, (code, own) in enumerate(zip(codes(q_x, mean, projection), q_ids, strict=True)):
+                        near = tables.within(code, radius)
                         near = near[ids[near] != own]
-                        if len(near) >= k or r >= BITS:
-                            break
-                        r = min(BITS, r + 4)
-                    d = np.sqrt(((x[near] - q_x[i]) ** 2).sum(1))
-                    best = np.lexsort((ids[near], d))[:k]
-                    out.append((np.full(len(best), qs[i]), np.full(len(best), own), ids[near][best], d[best]))
-                if out:
-                    q, own, vec, d = (np.concatenate(c) for c in zip(*out, strict=True))
-                    yield pd.DataFrame({"q": q, "query_id": own, "vec_id": vec, "score": d})
-
-    part = met.mapInPandas(probe, "q long, query_id long, vec_id long, score double")
-    order = F.row_number().over(Window.partitionBy("q").orderBy("score", "vec_id"))
-    return part.withColumn("rank", order).where(F.col("rank") <= k).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
+                        d = np.sqrt(((x[near] - q_x[i]) ** 2).sum(1))
+                        best = np.lexsort((ids[near], d))[:k]
+                        out.append((np.full(len(best), qs[i]), np.full(len(best), own), ids[near][best], d[best]))
+                    if out:
+                        q, own, vec, d = (np.concatenate(c) for c in zip(*out, strict=True))
+                        yield pd.DataFrame({"q": q, "query_id": own, "vec_id": vec, "score": d})
+
+        part = met.mapInPandas(probe, "q long, query_id long, vec_id long, score double")
+        order = F.row_number().over(Window.partitionBy("q").orderBy("score", "vec_id"))
+        return scratch.keep(part.withColumn("rank", order.cast("int")).where(F.col("rank") <= k))
+
+    radius, left, found = got[0]["r"], asked, None
+    while True:
+        some = ask(left, radius)
+        served = some.groupBy("q").count().where((F.col("count") >= k) | F.lit(radius >= BITS)).select("q")
+        good_rows = some.join(served, "q", "left_semi")
+        found = good_rows if found is None else found.unionAll(good_rows)
+        left = scratch.keep(left.join(served, "q", "left_anti"))
+        if radius >= BITS or left.isEmpty():
+            return found.select("query_id", "rank", "vec_id", "score")
+        radius = min(BITS, radius + STEP)
 
 
 def recall(found: DataFrame, exact: DataFrame) -> float:
