@@ -2,7 +2,10 @@
 
 from __future__ import annotations
 
+import io
+import uuid
 from collections.abc import Iterator
+from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -10,6 +13,8 @@ from pyspark.sql.datasource import DataSource, DataSourceReader, DataSourceWrite
 from pyspark.sql.types import StructType
 
 GRAPH = "graph_id long, v_labels array<int>, edges array<struct<u:int,v:int,l:int>>"
+#: Bytes of a file that one task of the data source reads.
+RANGE_BYTES = 64 << 20
 EDGE = "graph_id long, u int, v int, label string, _bad string"
 
 
@@ -65,56 +70,115 @@ def write_result(result: DataFrame, path: str, text: bool = False) -> None:
     (result.withColumn("code", F.hex("code")).write.json(path) if text else result.write.parquet(path))
 
 
+def _place(path: str):
+    """File system and path of a location; without a scheme it is a folder that all machines mount."""
+    from pyarrow import fs
+
+    return fs.FileSystem.from_uri(path) if "://" in path else (fs.LocalFileSystem(), path)
+
+
 class _Range(InputPartition):
-    def __init__(self, path: str):
+    """A stretch of bytes of one file; the graphs whose first line starts in it belong to it."""
+
+    def __init__(self, path: str, start: int, end: int):
         super().__init__(path)
+        self.start, self.end = start, end
 
 
 class _Reader(DataSourceReader):
     def __init__(self, options: dict):
-        self.paths = [p for p in options.get("path", "").split(",") if p]
+        self.paths = [p.rstrip("/") for p in options.get("path", "").split(",") if p]
+        self.step = int(options.get("range_bytes", RANGE_BYTES))
 
     def partitions(self):
-        return [_Range(p) for p in self.paths]
+        from pyarrow import fs
 
-    def read(self, partition) -> Iterator[tuple]:
-        import pyarrow.fs as fs
+        out = []
+        for path in self.paths:
+            system, where = _place(path)
+            info = system.get_file_info(where)
+            files = [info] if info.is_file else [f for f in system.get_file_info(fs.FileSelector(where)) if f.is_file and f.base_name[0] not in "._"]
+            head = path[: len(path) - len(where)] if path.endswith(where) else ""
+            out += [_Range(head + f.path, at, min(at + self.step, f.size)) for f in files for at in range(0, f.size, self.step)]
+        return out or [_Range("", 0, 0)]
 
-        system, where = fs.FileSystem.from_uri(partition.value) if "://" in partition.value else (fs.LocalFileSystem(), partition.value)
+    def read(self, partition) -> Iterator[tuple]:
+        if partition.end <= partition.start:
+            return
+        system, where = _place(partition.value)
         graph, vs, es = None, [], []
-        with system.open_input_stream(where) as f:
-            for line in f.read().decode().splitlines():
-                kind, *rest = line.split()
+        with io.BufferedReader(system.open_input_file(where)) as f:
+            at = max(partition.start - 1, 0)
+            f.seek(at)
+            if partition.start:
+                at += len(f.readline())  # the line before the stretch, or the part of a line that starts earlier
+            for line in f:
+                begins, at = at, at + len(line)
+                kind, *rest = line.decode().split() or [""]
                 if kind == "t":
                     if graph is not None:
                         yield graph, vs, es
-                    graph, vs, es = int(rest[-1]), [], []
-                elif kind == "v":
+                    graph, vs, es = None, [], []
+                    if begins >= partition.end:
+                        break
+                    graph = int(rest[-1])
+                elif kind == "v" and graph is not None:
                     vs.append(int(rest[1]))
-                elif kind == "e":
+                elif kind == "e" and graph is not None:
                     u, v, l = map(int, rest)
                     es.append((min(u, v), max(u, v), l))
+                elif graph is None and begins >= partition.end:
+                    break
         if graph is not None:
             yield graph, vs, es
 
 
+@dataclass
+class _Written(WriterCommitMessage):
+    name: str
+
+
 class _Writer(DataSourceWriter):
-    def __init__(self, options: dict):
-        self.path = options["path"]
+    """Each task writes one file beside the data; only files of tasks that the driver commits become part of it."""
 
-    def write(self, rows) -> WriterCommitMessage:
-        import os
-        import uuid
+    def __init__(self, options: dict, overwrite: bool):
+        self.path, self.overwrite = options["path"].rstrip("/"), overwrite
+        self.aside = f"_temporary-{uuid.uuid4().hex}"
 
-        os.makedirs(self.path, exist_ok=True)
-        with open(f"{self.path}/part-{uuid.uuid4().hex}.txt", "w") as f:
+    def write(self, rows) -> WriterCommitMessage:
+        system, where = _place(self.path)
+        name = f"part-{uuid.uuid4().hex}.txt"
+        system.create_dir(f"{where}/{self.aside}", recursive=True)
+        with system.open_output_stream(f"{where}/{self.aside}/{name}") as f:
             for r in rows:
-                f.write(f"t # {r.graph_id}\n" + "".join(f"v {i} {l}\n" for i, l in enumerate(r.v_labels)) + "".join(f"e {e.u} {e.v} {e.l}\n" for e in r.edges))
-        return WriterCommitMessage()
+                f.write((f"t # {r.graph_id}\n" + "".join(f"v {i} {l}\n" for i, l in enumerate(r.v_labels)) + "".join(f"e {e.u} {e.v} {e.l}\n" for e in r.edges)).encode())
+        return _Written(name)
+
+    def commit(self, messages) -> None:
+        from pyarrow import fs
+
+        system, where = _place(self.path)
+        old = [f.path for f in system.get_file_info(fs.FileSelector(where, allow_not_found=True)) if f.is_file] if self.overwrite else []
+        for m in messages:
+            if m is not None:
+                system.move(f"{where}/{self.aside}/{m.name}", f"{where}/{m.name}")
+        for path in old:
+            system.delete_file(path)
+        self._clear()
+
+    def abort(self, messages) -> None:
+        self._clear()
+
+    def _clear(self) -> None:
+        from pyarrow import fs
+
+        system, where = _place(self.path)
+        if system.get_file_info(f"{where}/{self.aside}").type == fs.FileType.Directory:
+            system.delete_dir(f"{where}/{self.aside}")
 
 
 class GraphText(DataSource):
-    """`spark.read.format("graph_text")`: transaction text, one partition per listed file; for files too odd for the splittable reader."""
+    """`spark.read.format("graph_text")`: transaction text from files or folders, one partition per RANGE_BYTES of a file."""
 
     @classmethod
     def name(cls) -> str:
@@ -127,7 +191,7 @@ class GraphText(DataSource):
         return _Reader(self.options)
 
     def writer(self, schema: StructType, overwrite: bool) -> DataSourceWriter:
-        return _Writer(self.options)
+        return _Writer(self.options, overwrite)
 
 
 def register(spark: SparkSession) -> None:

@@ -21,6 +21,24 @@ def test_transaction_text(spark, tmp_path):
     assert same(spark.read.format("graph_text").load(files))
     graphs.write.format("graph_text").mode("append").save(str(tmp_path / "b"))
     assert same(formats.read_transactions(spark, str(tmp_path / "b")))
+    assert same(spark.read.format("graph_text").option("range_bytes", "7").load(files))  # graphs begin and end in any stretch
+    assert same(spark.read.format("graph_text").load(str(tmp_path / "b")))
+    graphs.write.format("graph_text").mode("overwrite").save(str(tmp_path / "b"))
+    assert same(formats.read_transactions(spark, str(tmp_path / "b"))) and not list((tmp_path / "b").glob("_temporary*"))
+
+
+def test_writer_leaves_out_tasks_that_were_not_committed(tmp_path):
+    class Row:
+        graph_id, v_labels, edges = 1, [0], []
+
+    writer = formats._Writer({"path": str(tmp_path / "w")}, False)
+    writer.write([Row])  # a lost attempt
+    writer.commit([writer.write([Row])])
+    assert len(list((tmp_path / "w").iterdir())) == 1
+    writer = formats._Writer({"path": str(tmp_path / "w")}, False)
+    writer.write([Row])
+    writer.abort([])
+    assert len(list((tmp_path / "w").iterdir())) == 1
 
 
 def test_nested_and_long_formats(spark, tmp_path):
