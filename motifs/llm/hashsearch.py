@@ -66,7 +66,9 @@ class MultiIndex:
             parts = code.astype("<u8").view(np.uint8).reshape(-1, BITS // PART).T
             order = np.argsort(parts, axis=1, kind="stable").astype(np.int32)
             starts = np.array([np.searchsorted(part[o], np.arange((1 << PART) + 1)) for part, o in zip(parts, order, strict=True)], np.int32)
-        self.code, self.order, self.starts = code, order, starts
+        self.plain = starts
+        self.code, self.order = code, order.astype(np.intp, copy=False).ravel()
+        self.starts = starts.astype(np.intp, copy=False) + len(code) * np.arange(len(starts))[:, None]
 
     def within(self, code: np.uint64, radius: int) -> np.ndarray:
         """Rows whose code differs in at most `radius` bits.
@@ -74,15 +76,19 @@ class MultiIndex:
         With radius = substrings x each + rest, one of the first rest + 1 substrings differs in at most `each`
         bits or one of the others in fewer, so the others are probed one bit less far.
         """
-        rows, (each, rest) = np.zeros(len(self.code), bool), divmod(radius, len(self.order))
-        for j, (order, starts) in enumerate(zip(self.order, self.starts, strict=True)):
+        each, rest = divmod(radius, len(self.starts))
+        begins, ends = [], []
+        for j, starts in enumerate(self.starts):
             far = min(PART, each if j <= rest else each - 1)
-            if far < 0:
-                continue
-            values = ((int(code) >> (PART * j)) & ((1 << PART) - 1)) ^ self.flips[far]
-            for a, b in zip(starts[values].tolist(), starts[values + 1].tolist(), strict=True):
-                if b > a:
-                    rows[order[a:b]] = True
+            if far >= 0:
+                values = ((int(code) >> (PART * j)) & ((1 << PART) - 1)) ^ self.flips[far]
+                begins.append(starts[values])
+                ends.append(starts[values + 1])
+        first = np.concatenate(begins)
+        many = np.concatenate(ends) - first
+        at = np.repeat(first - (np.cumsum(many) - many), many)
+        rows = np.zeros(len(self.code), bool)
+        rows[self.order[at + np.arange(len(at))]] = True
         found = np.flatnonzero(rows)
         return found[np.bitwise_count(self.code[found] ^ code) <= radius]
 
@@ -123,7 +129,7 @@ def search(vectors: DataFrame, queries: DataFrame, k: int = K, sample: int = SAM
         x = matrix(b["embedding"])
         made = MultiIndex(codes(x, *model.value[:2]))
         ids = b["vec_id"].to_numpy().astype(np.int64)
-        return pd.DataFrame({"shard": [key[0]], "ids": [ids.tobytes()], "x": [x.tobytes()], "code": [made.code.tobytes()], "rows": [made.order.tobytes()], "starts": [made.starts.tobytes()]})
+        return pd.DataFrame({"shard": [key[0]], "ids": [ids.tobytes()], "x": [x.tobytes()], "code": [made.code.tobytes()], "rows": [made.order.astype(np.int32).tobytes()], "starts": [made.plain.astype(np.int32).tobytes()]})
 
     def block(key, b: pd.DataFrame) -> pd.DataFrame:
         b = b.sort_values("q", kind="stable")
