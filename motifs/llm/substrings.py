@@ -8,10 +8,11 @@ from itertools import repeat
 import ahocorasick
 import numpy as np
 import pandas as pd
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, WordHash, by_size, mixed, salt_partitions, settle, words_of
+from .common import Scratch, by_size, mixed, salt_partitions, settle, words_of
 
 #: Words of a window, words of the seed by which windows are found, characters of text in one shard.
 WINDOW, SEED, SHARD = 35, 8, 2_000_000
@@ -43,12 +44,13 @@ class Windows:
     Consecutive windows with one seed form a span; a span's code stands for all its windows together.
     """
 
-    def __init__(self, texts, cache: WordHash):
+    def __init__(self, texts):
         self.words = [words_of(t) for t in texts]
         sizes = np.array([len(w) for w in self.words], np.int64)
         self.ends = np.cumsum(sizes)
         self.starts = self.ends - sizes
-        h = np.concatenate([cache.array(w) for w in self.words] or [np.zeros(0, np.uint64)]) if len(sizes) else np.zeros(0, np.uint64)
+        # Each word is hashed where it stands: a table of the words seen costs more than hashing them again.
+        h = np.concatenate([np.zeros(0, np.uint64), *(np.fromiter(map(xxhash.xxh64_intdigest, w), np.uint64, len(w)) for w in self.words)])
         self.word = h
         n = max(len(h) - WINDOW + 1, 0)
         left = np.repeat(self.ends, sizes)[:n] - np.arange(n)
@@ -210,10 +212,9 @@ def remove_repeats(docs: DataFrame, carry: list[str] | None = None, shard: int =
     base = scratch.keep_dealt(here, "s")
 
     def seeds(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        cache = WordHash()
         for b in batches:
             for part in by_size(b, "text", shard):
-                w = Windows(part["text"], cache)
+                w = Windows(part["text"])
                 docs_of = np.searchsorted(w.ends, w.at[w.span_from], side="right")
                 s = part["s"].to_numpy()[docs_of] if len(docs_of) else np.zeros(0, np.int32)
                 one, n = _tally(w.span_seed, s.astype(np.int64))
@@ -229,7 +230,7 @@ def remove_repeats(docs: DataFrame, carry: list[str] | None = None, shard: int =
 
     def spans(key, left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
         settle()
-        w = Windows(left["text"], WordHash())
+        w = Windows(left["text"])
         use = np.flatnonzero(np.isin(_signed(w.span_seed), right["g"].to_numpy()))
         one, n = _tally(w.span_code[use], w.span_seed[use])
         use = use[one]
@@ -253,7 +254,7 @@ def remove_repeats(docs: DataFrame, carry: list[str] | None = None, shard: int =
 
     def passages(key, left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
         settle()
-        w = Windows(left["text"], WordHash())
+        w = Windows(left["text"])
         words = [x for ws in w.words for x in ws]
         rows = [(_signed(codes), b" ".join(words[a:b])) for codes, a, b in pieces(w, right["code"].to_numpy().astype(np.int64).view(np.uint64))]
         ids = (np.int64(key[0]) << 32) + np.arange(len(rows))
