@@ -40,12 +40,15 @@ def test_documents_of_several_rows_go_through_the_joins(spark, tmp_path, ids):
     assert rows(collections.collection(spark, at, "word_whole")) == rows(from_joins(spark, at))
 
 
-def test_edges_of_rare_labels_are_not_counted(spark):
+def test_common_edges_stay_and_rare_ones_go_without_joins(spark):
     graph = "graph_id long, v_labels array<int>, edges array<struct<u:int,v:int,l:int>>"
     data = [(g, [0, 1, 9 + g, 1], [(0, 1, 0), (1, 2, 0), (2, 3, 1), (0, 3, g)]) for g in range(4)]
     graphs = spark.createDataFrame([*data, (7, [], []), (8, [0], [])], graph)
     for directed in (False, True):
         out = filter_round.drop_rare_edges(graphs, 3, directed)
-        assert out.columns == graphs.columns and "__labels" in out._jdf.queryExecution().toString()
+        assert out.dtypes == graphs.dtypes and "Join" not in out._jdf.queryExecution().toString()
         kept = {r["graph_id"]: ([tuple(e) for e in r["edges"]], r["v_labels"]) for r in out.collect()}
         assert kept == {**{g: ([e for e in es if {e[0], e[1]} <= {0, 1, 3} and e[2] == 0], ls) for g, ls, es in data}, 7: ([], []), 8: ([], [0])}
+        none = filter_round.drop_rare_edges(graphs, 5, directed)
+        assert sorted(r["graph_id"] for r in none.collect()) == [0, 1, 2, 3, 7, 8] and not any(r["edges"] for r in none.collect())
+        assert filter_round.drop_rare_edges(graphs.where("graph_id > 6"), 1, directed).count() == 2
